@@ -5,18 +5,60 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import simhash
+from . import onebit, pivots, simhash
 from .shared import table
 
 
+def op1_onebit_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return onebit.search(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0, k=5)
+
+
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"), radius=3, words=3)
 
 
+def op8_pivot_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pivots.near_duplicates(table(spark, sf_dir, "embeddings"), least=0.9)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op4_simhash": op4_simhash}
+    return {f.__name__: f for f in (op1_onebit_search, op4_simhash, op8_pivot_dedup)}
+
+
+#: Vectors that take part, one an id.
+_VECTORS = """
+    v as (select id, max(vec) as vec from (
+            select vec_id as id, embedding::double[] as vec from embeddings where vec_id is not null and embedding is not null) t
+          where len(vec) > 0 and len(list_filter(vec, lambda x: x is null or not isfinite(x))) = 0 and len(list_filter(vec, lambda x: x <> 0)) > 0
+          group by id)"""
+
+ANN_SQL = f"""
+with {_VECTORS},
+near as (
+    select q.id as query_id, c.id as vec_id, list_cosine_similarity(q.vec, c.vec) as score,
+           row_number() over (partition by q.id order by list_cosine_similarity(q.vec, c.vec) desc, c.id) as place
+    from v q join v c on q.id % 50 = 0 and c.id <> q.id and len(c.vec) = len(q.vec))
+select query_id, place::int as rank, vec_id, score from near where place <= 5
+"""
+
+VECTOR_DEDUP_SQL = f"""
+with recursive {_VECTORS},
+link as (
+    select a.id as x, b.id as y from v a join v b on a.id <> b.id and len(a.vec) = len(b.vec)
+    where list_cosine_similarity(a.vec, b.vec) >= 0.9),
+ids as (select distinct vec_id as id from embeddings where vec_id is not null),
+low as (
+    select id, id as root from ids
+    union
+    select l.y as id, low.root from low join link l on l.x = low.id where low.root < l.y),
+root as (select id, min(root) as root from low group by id),
+deg as (select x, count(*) as n from link group by x)
+select r.id as vec_id, coalesce(d.n, 0)::bigint as n_links, r.root as component_id, r.root = r.id as kept
+from root r left join deg d on d.x = r.id
+"""
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op1_onebit_search": ANN_SQL, "op8_pivot_dedup": VECTOR_DEDUP_SQL}
