@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import onebit, pivots, simhash
+from . import importance, onebit, pieces, pivots, ppm, sentencepiece_codec, simhash, token_count
 from .shared import table
 
 
@@ -15,16 +15,34 @@ def op1_onebit_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     return onebit.search(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0, k=5)
 
 
+def op2_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_count.count_tokens(table(spark, sf_dir, "documents"), pieces.load())
+
+
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"), radius=3, words=3)
 
 
+def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sentencepiece_codec.encode_documents(table(spark, sf_dir, "documents"), pieces.load())
+
+
 def op8_pivot_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pivots.near_duplicates(table(spark, sf_dir, "embeddings"), least=0.9)
 
 
+def op9_importance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The documents that the sample keeps."""
+    return importance.resample(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).where("kept")
+
+
+def op10_ppm_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return ppm.predict(docs, ppm.fit(docs))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_onebit_search, op4_simhash, op8_pivot_dedup)}
+    return {f.__name__: f for f in (op1_onebit_search, op2_token_count, op4_simhash, op5_sentencepiece, op8_pivot_dedup, op9_importance, op10_ppm_language)}
 
 
 #: Vectors that take part, one an id.
