@@ -12,12 +12,14 @@ from __future__ import annotations
 
 import re
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .shared import stored
 
@@ -85,15 +87,17 @@ def log_ratios(raw: np.ndarray, target: np.ndarray, sure: float) -> np.ndarray:
 
 
 def _weighed(docs: DataFrame, log_ratio: np.ndarray) -> DataFrame:
+    """docs, whose last column is the text, with column _log_weight."""
     given = docs.sparkSession.sparkContext.broadcast(log_ratio)
+    names = [*docs.columns, "_log_weight"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         features, ratio = Features(), given.value
         for b in batches:
-            out = [sum((float(ratio[x].sum()) for x in features.of(t.as_py())), 0.0) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], names=["doc_id", "log_weight"])
+            out = [sum((float(ratio[x].sum()) for x in features.of(t.as_py())), 0.0) for t in b.column(b.num_columns - 1)]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(out, pa.float64())], names=names)
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, log_weight double")
+    return docs.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField("_log_weight", T.DoubleType())]))
 
 
 def gumbel(ident: Column, seed: int) -> Column:
@@ -135,7 +139,16 @@ def _best_cut(weights: np.ndarray, good: np.ndarray) -> float:
     return -np.inf if at == 0 else w[-1] + 1 if at == len(w) else float(w[at - 1] + w[at]) / 2
 
 
-def resample(
+@dataclass(frozen=True)
+class Sample:
+    """What decides which documents are kept: the model, and the least key."""
+
+    log_ratio: np.ndarray
+    least: float
+    seed: int
+
+
+def fit(
     docs: DataFrame,
     labels: DataFrame,
     fit_rows: int = 20_000,
@@ -146,16 +159,9 @@ def resample(
     seed: int = 11,
     size: int | None = None,
     sure: float = 4.0,
-) -> DataFrame:
-    """(doc_id, log_weight, key, kept), one row per row of docs: kept marks the sample.
-
-    key is the log weight plus Gumbel noise from a hash of the id; the `size` largest keys
-    are kept, and ties with the last of them. Where `size` is not given the labelled rows set
-    it. A null or empty text weighs 0 in log terms; null ids are kept as rows of their own;
-    labels that are null, of no document, or repeated do no harm; without labels of both
-    kinds nothing is rejected; an empty table gives an empty result. Other columns are
-    ignored, whatever their names.
-    """
+) -> tuple[Sample, DataFrame]:
+    """The sample's rule, and (doc_id, log_weight, key) of all rows. Without `size` the
+    labelled documents set it; without labels of both kinds nothing is rejected."""
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     # At most 3 * fit_rows labelled ids: a bound of the parameter, so they may be broadcast.
@@ -165,20 +171,49 @@ def resample(
     spare = F.pmod(F.xxhash64(F.lit(seed + 1), "doc_id"), F.lit(2)) == 1  # not in the target model
     sets = {"target": known.where(F.col("good") & ~spare), "good": known.where(F.col("good") & spare), "bad": known.where(~F.col("good"))}
     picked = [(r["doc_id"], use) for use, rows_of in sets.items() for r in rows_of.orderBy(order, "doc_id").limit(fit_rows).collect()]
-    fit = F.broadcast(spark.createDataFrame(picked, "doc_id long, use string").coalesce(1))
-    counts = _counted(rows.join(fit, "doc_id", "left").withColumn("good", F.coalesce(F.col("use") == "target", F.lit(False)))).toPandas()  # at most BUCKETS rows
+    marked = F.broadcast(spark.createDataFrame(picked, "doc_id long, use string").coalesce(1))
+    counts = _counted(rows.join(marked, "doc_id", "left").withColumn("good", F.coalesce(F.col("use") == "target", F.lit(False)))).toPandas()  # at most BUCKETS rows
     raw, target = np.zeros(BUCKETS), np.zeros(BUCKETS)
     raw[counts["bucket"]], target[counts["bucket"]] = counts["raw"], counts["target"]
     ratio = log_ratios(raw, target, sure)
-    weighed = stored(_weighed(rows, ratio).withColumn("key", F.col("log_weight") + gumbel(F.col("doc_id"), seed)))
+    weighed = stored(_weighed(rows, ratio).select("doc_id", F.col("_log_weight").alias("log_weight"), _key("doc_id", "_log_weight", seed).alias("key")))
+
+    def rule(least: float) -> tuple[Sample, DataFrame]:
+        return Sample(ratio, least, seed), weighed
+
     if size is None:
-        seen = weighed.join(fit, "doc_id").where("use != 'target'").select("log_weight", "use").limit(4 * fit_rows).toPandas()
+        seen = weighed.join(marked, "doc_id").where("use != 'target'").select("log_weight", "use").limit(4 * fit_rows).toPandas()
         flags = (seen["use"] == "good").to_numpy()
         if flags.all() or not flags.any():
-            return weighed.withColumn("kept", F.lit(True))
+            return rule(-np.inf)
         size = weighed.where(F.col("log_weight") >= _best_cut(seen["log_weight"].to_numpy(), flags)).count()
     if size <= 0:
-        return weighed.withColumn("kept", F.lit(False))
+        return rule(np.inf)
     if size >= weighed.count():
-        return weighed.withColumn("kept", F.lit(True))
-    return weighed.withColumn("kept", F.col("key") >= kth_largest(weighed, "key", size))
+        return rule(-np.inf)
+    return rule(kth_largest(weighed, "key", size))
+
+
+def _key(ident: str, log_weight: str, seed: int) -> Column:
+    return F.col(log_weight) + gumbel(F.col(ident).cast("long"), seed)
+
+
+def resample(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    """(doc_id, log_weight, key, kept), one row per row of docs: kept marks the sample.
+
+    key is the log weight plus Gumbel noise from a hash of the id; the `size` largest keys
+    are kept, and ties with the last of them. Options are those of `fit`. A null or empty text
+    weighs 0 in log terms; null ids are kept as rows of their own; labels that are null, of no
+    document, or repeated do no harm; an empty table gives an empty result. Other columns are
+    ignored, whatever their names.
+    """
+    sample, weighed = fit(docs, labels, **options)
+    return weighed.withColumn("kept", F.col("key") >= F.lit(sample.least))
+
+
+def keep_sample(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
+    """The rows of docs that `resample` keeps, all columns, without a join: the rule is
+    applied where the row is."""
+    sample, _ = fit(docs, labels, id_col=id_col, text_col=text_col, **options)
+    carried = docs.withColumn("_weigh", F.col(text_col).cast("string"))
+    return _weighed(carried, sample.log_ratio).where(_key(id_col, "_log_weight", sample.seed) >= F.lit(sample.least)).select(*docs.columns)

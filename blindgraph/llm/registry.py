@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import importance, onebit, pieces, pivots, ppm, sentencepiece_codec, simhash, token_count
+from . import importance, licences, mixing, onebit, pieces, pivots, ppm, secrets, sentencepiece_codec, simhash, token_count
 from .shared import table
 
 
@@ -19,6 +19,10 @@ def op2_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_count.count_tokens(table(spark, sf_dir, "documents"), pieces.load())
 
 
+def op3_licences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licences.scan(table(spark, sf_dir, "documents")).drop("found")
+
+
 def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"), radius=3, words=3)
 
@@ -27,6 +31,14 @@ def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sentencepiece_codec.encode_documents(table(spark, sf_dir, "documents"), pieces.load())
 
 
+def op6_poisson_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents"), power=0.5, size=1.0)
+
+
+def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.digest(secrets.find(table(spark, sf_dir, "documents"), rate=0.05))
+
+
 def op8_pivot_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pivots.near_duplicates(table(spark, sf_dir, "embeddings"), least=0.9)
 
@@ -42,7 +54,7 @@ def op10_ppm_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_onebit_search, op2_token_count, op4_simhash, op5_sentencepiece, op8_pivot_dedup, op9_importance, op10_ppm_language)}
+    return {f.__name__: f for f in (op1_onebit_search, op2_token_count, op3_licences, op4_simhash, op5_sentencepiece, op6_poisson_mix, op7_secrets, op8_pivot_dedup, op9_importance, op10_ppm_language)}
 
 
 #: Vectors that take part, one an id.
@@ -78,5 +90,28 @@ from root r left join deg d on d.x = r.id
 """
 
 
+MIX_SQL = """
+with recursive held as (
+    select source, sum(length(coalesce(text, ''))) as chars from documents group by source),
+weighed as (select source, chars, pow(chars::double, 0.5) as weight from held),
+total as (select sum(chars) as all_chars, sum(weight) as all_weight from weighed),
+rate as (
+    select source, case when chars > 0 and all_weight > 0 then least(10000.0, 1.0 * weight / all_weight * all_chars / chars) else 0.0 end as rate
+    from weighed, total),
+dist as (
+    select source, rate, 0 as k, -rate as lg, exp(-rate) as cdf from rate
+    union all
+    select source, rate, k + 1, lg + ln(rate) - ln((k + 1)::double), cdf + exp(lg + ln(rate) - ln((k + 1)::double))
+    from dist where rate > 0 and k < ceil(rate + 10 * sqrt(rate) + 30)),
+drawn as (
+    select d.*, (('0x' || substr(md5('17|' || coalesce(doc_id::varchar, '')), 1, 12))::bigint::double + 0.5) / 281474976710656.0 as u from documents d),
+counted as (
+    select d.doc_id, d.text, d.lang, d.source, d.n_chars, (select count(*) from dist p where p.source is not distinct from d.source and p.cdf <= d.u) as n
+    from drawn d)
+select doc_id, text, lang, source, n_chars, c::int as copy, md5('17|' || coalesce(doc_id::varchar, '') || '|' || c::varchar) as place
+from (select *, unnest(range(1, n + 1)) as c from counted where n > 0)
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_onebit_search": ANN_SQL, "op8_pivot_dedup": VECTOR_DEDUP_SQL}
+    return {"op1_onebit_search": ANN_SQL, "op6_poisson_mix": MIX_SQL, "op8_pivot_dedup": VECTOR_DEDUP_SQL}
