@@ -39,7 +39,12 @@ def mod_sum(modulus: int):
     return total
 
 
-@F.pandas_udf("int")
-def popcount(values: Iterator[pd.Series]) -> Iterator[pd.Series]:
-    for v in values:
-        yield v.map(lambda x: int(x).bit_count()).astype("int32")
+def popcount():
+    """Set bits of a long column, as a vectorised function."""
+
+    @F.pandas_udf("int")
+    def count(values: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for v in values:
+            yield v.map(lambda x: int(x).bit_count()).astype("int32")
+
+    return count
