@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import slots
-from ..operators.graph import LabeledGraph
+from ..operators.graph import LabeledGraph, cut_lineage
 
 if TYPE_CHECKING:
     from ..client.query import QueryGraph
@@ -72,6 +72,7 @@ def candidate_lists(graph: LabeledGraph, q: QueryGraph, rounds: int = 3) -> Data
     near = slots.neighbours(q.m, q.mask)
     wanted = F.array(*[F.struct(F.lit(u).alias("u"), F.lit(q.labels[u]).alias("label"), F.lit(len(near[u])).alias("degree")) for u in range(q.m)])
     held = graph.vertices.where(F.col("label").isin(list(set(q.labels)))).withColumn("w", F.explode(wanted)).where("w.label = label and w.degree <= degree").select("w.u", F.col("id").alias("v"))
+    held = cut_lineage(held)
     need = F.create_map(*[x for u in range(q.m) for x in (F.lit(u), F.lit(len(near[u])))])
     links = F.create_map(*[x for u in range(q.m) for x in (F.lit(u), F.array(*map(F.lit, sorted(near[u]))))])
     edges = graph.restricted(list(set(q.labels))).select("src", "dst")
@@ -79,7 +80,7 @@ def candidate_lists(graph: LabeledGraph, q: QueryGraph, rounds: int = 3) -> Data
         # each candidate tells its data neighbours, under every query neighbour, that it is there
         told = held.select(F.col("u").alias("by"), F.col("v").alias("src"), F.explode(links[F.col("u")]).alias("u")).join(edges, "src")
         full = told.groupBy("u", F.col("dst").alias("v")).agg(F.count_distinct("by").alias("n")).where(F.col("n") == need[F.col("u")])
-        held = held.join(full.select("u", "v"), ["u", "v"], "left_semi")
+        held = cut_lineage(held.join(full.select("u", "v"), ["u", "v"], "left_semi"))
     return held
 
 

@@ -24,6 +24,11 @@ def vertex(key: Column, kind: str) -> Column:
     return (key.cast("long") * 8 + KINDS[kind]).cast("long")
 
 
+def micros(time: str) -> Column:
+    """Microseconds since 1970 as written, whatever the session's time zone."""
+    return F.expr(f"timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', cast({time} as timestamp_ntz))")
+
+
 def returned_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "lineitem").where("l_returnflag = 'R' and l_linestatus = 'F'")
 
