@@ -14,9 +14,6 @@ from ..operators.candidates import Balls
 from ..operators.graph import LabeledGraph, cut_lineage
 from ..operators.package import EncryptedQuery
 
-#: Joins by (s, vertex) may keep a partitioning by s alone.
-CO_PARTITION = "spark.sql.requireAllClusterKeysForCoPartition"
-
 
 @dataclass(frozen=True)
 class Switches:
