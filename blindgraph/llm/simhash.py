@@ -11,7 +11,7 @@ from __future__ import annotations
 
 import itertools
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -43,9 +43,10 @@ def _word_lists(text: bytes) -> Iterator[list[bytes]]:
         at = end
 
 
-def fingerprint(text: bytes | None, words: int = 3) -> int:
-    """Unsigned fingerprint: a bit is set if over half of the shingles' XXH64 (seed 42) have it."""
-    ones, n, carry = np.zeros((8, 8), np.int64), 0, []
+def shingle_hashes(text: bytes | None, words: int = 3) -> Iterator[np.ndarray]:
+    """XXH64 (seed 42) of every shingle, repeats included, a bounded piece at a time; fewer
+    words than a shingle has make one shingle, no words none."""
+    short, carry = True, []
     digest = xxhash.xxh64_intdigest
     for got in _word_lists(text or b""):
         w = carry + got
@@ -53,22 +54,33 @@ def fingerprint(text: bytes | None, words: int = 3) -> int:
             line = b" ".join(w)
             ends = list(itertools.accumulate(len(x) + 1 for x in w))
             starts = [0, *ends[: len(w) - words]]
-            hashes = np.fromiter((digest(line[a : b - 1], 42) for a, b in zip(starts, ends[words - 1 :], strict=True)), np.uint64, len(starts))
-            octets = hashes.view(np.uint8).reshape(-1, 8)
-            if len(hashes) < 400:
-                ones += np.unpackbits(octets, axis=1, bitorder="little").sum(axis=0, dtype=np.int64).reshape(8, 8)
-            else:
-                for k in range(8):
-                    ones[k] += np.bincount(octets[:, k], minlength=256) @ _BITS
-            n += len(hashes)
-            carry = w[len(w) - words + 1 :]
+            yield np.fromiter((digest(line[a : b - 1], 42) for a, b in zip(starts, ends[words - 1 :], strict=True)), np.uint64, len(starts))
+            short, carry = False, w[len(w) - words + 1 :]
         else:
             carry = w
-    if not n:
-        return digest(b" ".join(carry), 42) if carry else 0
+    if short and carry:
+        yield np.array([digest(b" ".join(carry), 42)], np.uint64)
+
+
+def majority(parts: Iterable[np.ndarray]) -> int:
+    """Unsigned number whose bits are set where over half of the hashes have them set."""
+    ones, n = np.zeros((8, 8), np.int64), 0
+    for hashes in parts:
+        octets = hashes.view(np.uint8).reshape(-1, 8)
+        if len(hashes) < 400:
+            ones += np.unpackbits(octets, axis=1, bitorder="little").sum(axis=0, dtype=np.int64).reshape(8, 8)
+        else:
+            for k in range(8):
+                ones[k] += np.bincount(octets[:, k], minlength=256) @ _BITS
+        n += len(hashes)
     return int(np.packbits((2 * ones.reshape(64) > n).astype(np.uint8), bitorder="little").view(np.uint64)[0])
 
 
+def fingerprint(text: bytes | None, words: int = 3) -> int:
+    """Unsigned fingerprint: a bit is set if over half of the shingles' XXH64 (seed 42) have it."""
+    return majority(shingle_hashes(text, words))
+
+
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 3) -> DataFrame:
     """(doc_id, fp): fp is the fingerprint's 64 bits as a signed long. A null text counts as
     empty and gets zero; null ids are kept."""

@@ -3,7 +3,9 @@
 import pytest
 
 import corpus_pipeline
-from blindgraph.llm import importance, mixing, pieces, secrets, sentencepiece_codec, shared, simhash
+from blindgraph.llm import importance, mixing, pieces, secrets, sentencepiece_codec, shared
+
+from .test_near_copies import brute
 
 DIR = "/root/testdata/sf0.001"
 
@@ -22,12 +24,8 @@ def test_stages(spark, stages):
     assert all(s.columns == list(corpus_pipeline.COLUMNS) for s in stages[:-1])
     kept = {r["doc_id"] for r in importance.resample(raw, shared.table(spark, DIR, "labels")).where("kept").collect()}
     assert {r["doc_id"] for r in good.collect()} == kept
-    fp = {r["doc_id"]: simhash.fingerprint(r["text"].encode()) for r in good.collect()}
-    stay = {r["doc_id"] for r in once.collect()}
-    for i in fp:  # whoever goes has a link, and no two that stay are linked
-        near = [j for j in fp if j != i and (fp[i] ^ fp[j]).bit_count() <= 3]
-        assert (i in stay) or near
-        assert not (i in stay and any(j in stay for j in near))
+    want = brute([(r["doc_id"], r["text"]) for r in good.collect()])
+    assert {r["doc_id"] for r in once.collect()} == {i for i, low in want.items() if i == low}
     before = {r["doc_id"]: r["text"] for r in once.collect()}
     after = {r["doc_id"]: r for r in clean.collect()}
     assert before.keys() == after.keys()
