@@ -1,10 +1,11 @@
 """Licence scans with a positional rare-token index, in DataFrame functions only.
 
 Templates are short licence passages. Their words form a small vocabulary whose document
-counts come from all documents. A file looks up the words of highest inverse document
-frequency that it shares with the vocabulary, takes from the postings where templates have
-them, and counts votes for each difference between file and template position; a template is
-found where enough votes agree and its mandatory key phrase stands in the file.
+counts come from all documents. For each template whose mandatory key phrase stands in it, a
+file looks up the template's own words of highest inverse document frequency, takes from the
+postings where the template has them, and counts votes for each difference between file and
+template position; the template is found where enough votes agree. Templates do not share
+the looked-up words, so a passage that stands word for word is found beside any others.
 """
 
 from __future__ import annotations
@@ -68,16 +69,17 @@ def document_counts(words: DataFrame, templates: tuple = TEMPLATES) -> tuple[int
     return got.pop("", 0), got
 
 
-def _vote(label: str, passage: str, key: str) -> Column:
-    """Array of none or one struct(label, word, score, votes): where most of the looked-up
-    words that the passage has agree on its beginning."""
+def _vote(number: int, label: str, passage: str) -> Column:
+    """Array of none or one struct(label, word, score, votes): where most of the words that
+    the template of this number looks up agree on the passage's beginning."""
+    mine = F.col("rare")[number]
     posts: dict[str, list[int]] = {}
     for at, w in enumerate(passage.split()):
         posts.setdefault(w, []).append(at)
     index = F.create_map(*[x for w, ats in posts.items() for x in (F.lit(w), F.array(*map(F.lit, ats)))])
-    known = F.filter("placed", lambda x: F.map_contains_key(index, x["w"]))
+    known = F.filter("placed", lambda x: F.array_contains(mine, x["w"]))
     starts = F.flatten(F.transform(known, lambda x: F.transform(index[x["w"]], lambda p: x["at"] - p)))
-    asked = F.size(F.filter("rare", lambda w: F.map_contains_key(index, w)))
+    asked = F.size(mine)
 
     def longest_run(starts: Column) -> Column:
         """Most frequent value, the smallest of several, in one pass over the sorted values."""
@@ -92,8 +94,7 @@ def _vote(label: str, passage: str, key: str) -> Column:
 
     votes = F.transform(F.array(starts), longest_run)[0]
     best = F.transform(F.array(votes), lambda v: F.struct(F.lit(label).alias("label"), v["best"].cast("long").alias("word"), F.least(F.lit(1.0), v["votes"] / asked).alias("score"), v["votes"].alias("votes")))
-    here = F.col("rare").isNotNull() & F.contains("norm", F.lit(f" {key} "))
-    return F.filter(F.when(here, best).otherwise(F.array()), lambda x: (x["votes"] >= VOTES) & (x["score"] >= SHARE))
+    return F.filter(F.when(F.col("rare").isNotNull() & (asked > 0), best).otherwise(F.array()), lambda x: (x["votes"] >= VOTES) & (x["score"] >= SHARE))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: tuple = TEMPLATES) -> DataFrame:
@@ -135,12 +136,15 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
     able = F.lit(False)
     for k in keys:
         able = able | (F.size(F.array_except(k, F.col("present"))) == 0)
-    weight = F.create_map(*[F.lit(x) for w in vocabulary(templates) for x in (w, float(-idf[w]))])
-    rarest = F.slice(F.array_sort(F.transform("present", lambda w: F.struct(weight[w].alias("weight"), w.alias("w")))), 1, RARE)
-    row = row.withColumn("rare", F.when(able, F.transform(rarest, lambda x: x["w"])))
-    placed = F.filter(F.transform("words", lambda w, i: F.struct(w.alias("w"), i.alias("at"))), lambda x: F.array_contains(F.col("rare"), x["w"]))
-    row = row.withColumn("placed", F.when(F.col("rare").isNotNull(), placed))
-    found = [_vote(*t) for t in templates]
+    rare = []
+    for _, passage, key in templates:
+        order = F.array(*map(F.lit, sorted(set(passage.split()), key=lambda w: (-idf[w], w))))
+        own = F.slice(F.array_intersect(order, F.col("present")), 1, RARE)
+        rare.append(F.when(F.contains("norm", F.lit(f" {key} ")), own).otherwise(F.array().cast("array<string>")))
+    row = row.withColumn("rare", F.when(able, F.array(*rare))).withColumn("looked_up", F.array_distinct(F.flatten("rare")))
+    placed = F.filter(F.transform("words", lambda w, i: F.struct(w.alias("w"), i.alias("at"))), lambda x: F.array_contains(F.col("looked_up"), x["w"]))
+    row = row.withColumn("placed", F.when(F.size("looked_up") > 0, placed))
+    found = [_vote(k, label, passage) for k, (label, passage, _) in enumerate(templates)]
     row = row.withColumn("found", F.when(F.col("rare").isNotNull(), F.transform(F.concat(*found), lambda x: F.struct(x["label"], x["word"], x["score"]))))
     more = F.coalesce(F.transform("found", lambda x: x["label"]), F.array().cast("array<string>"))
     score = F.coalesce(F.array_max(F.transform("found", lambda x: x["score"])), F.lit(0.0))

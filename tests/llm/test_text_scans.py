@@ -1,6 +1,8 @@
 """Licence and secret scans against plain Python."""
 
 import hashlib
+import itertools
+import random
 import re
 
 import pytest
@@ -76,6 +78,27 @@ def test_licence_templates_are_found_in_place(spark):
     assert all(not got[i]["labels"] for i, _, _ in plain)
 
 
+def test_files_with_several_licence_passages(spark):
+    """All triples of templates, many groups of six and all at once, against a search for
+    passages that stand word for word; English words are common, the others rare."""
+    dice = random.Random(5)
+    numbers = range(len(licences.TEMPLATES))
+    groups = [*itertools.combinations(numbers, 3), *(tuple(dice.sample(numbers, 6)) for _ in range(60)), tuple(numbers)]
+    files = {i: " and so on ".join(licences.TEMPLATES[k][1] for k in dice.sample(g, len(g))) for i, g in enumerate(groups)}
+    common = {1000 + i: "this is the text of a file that you may use and copy for any purpose with or without it" for i in range(600)}
+    df = spark.createDataFrame([*files.items(), *common.items()], "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r for r in licences.scan(df).collect()}
+    for i, text in files.items():
+        w = text.split()
+        for label, passage, _ in licences.TEMPLATES:
+            p = passage.split()
+            places = [k for k in range(len(w) - len(p) + 1) if w[k : k + len(p)] == p]
+            if places:
+                assert (label, places[0], 1.0) in {tuple(f) for f in got[i]["found"]}, (i, label)
+                assert label in got[i]["labels"].split(",")
+    assert not any(got[i]["labels"] for i in common)
+
+
 def test_secrets(docs, rows):
     found = secrets.find(docs)
     got = {r["doc_id"]: r for r in found.collect()}
