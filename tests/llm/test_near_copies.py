@@ -77,3 +77,18 @@ def test_near_copies_that_fingerprints_of_three_bits_miss(spark):
     true = [(i, j) for i, j in itertools.combinations(sized, 2) if len(sets[i]) >= 0.8 * len(sets[j]) and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
     assert len(true) > 50
     assert sum(got[i] == got[j] for i, j in true) >= 0.97 * len(true)
+
+
+def test_no_similar_pair_is_left_out(spark, rows):
+    """The components are those of the similarity alone."""
+    df = spark.createDataFrame([(i, t, "x", 0, 0) for i, t in rows], SCHEMA).repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in near_copies.near_duplicates(df, radius=72, bits=256).collect()}
+    assert got == brute(rows, radius=64) != brute(rows)
+
+
+def test_the_pipeline_takes_every_similar_pair(spark, rows):
+    import corpus_pipeline
+
+    df = spark.createDataFrame([(i, t, "x", 0, 0) for i, t in rows if i not in (None, 7)], SCHEMA)
+    kept = {r["doc_id"] for r in corpus_pipeline.near_duplicates(spark, df, "").collect()}
+    assert kept == {top for i, top in brute(rows, radius=64).items() if i not in (None, 7)}
