@@ -92,3 +92,15 @@ def test_the_pipeline_takes_every_similar_pair(spark, rows):
     df = spark.createDataFrame([(i, t, "x", 0, 0) for i, t in rows if i not in (None, 7)], SCHEMA)
     kept = {r["doc_id"] for r in corpus_pipeline.near_duplicates(spark, df, "").collect()}
     assert kept == {top for i, top in brute(rows, radius=64).items() if i not in (None, 7)}
+
+
+def test_equal_sets_with_other_repeats_are_copies(spark):
+    """One line twice or fifty times after a passage: the fingerprints with repeats are far apart."""
+    dice = random.Random(8)
+    head, line = (" ".join(f"w{dice.randrange(10_000)}" for _ in range(n)) for n in (60, 9))
+    texts = [(1, f"{head} {line} {line}"), (2, f"{head}{f' {line}' * 50}"), (3, line)]
+    a, b = (fingerprint(t.encode(), 5) for _, t in texts[:2])
+    assert shingles(texts[0][1]) == shingles(texts[1][1]) and (a ^ b).bit_count() > 12
+    for more in ({}, {"radius": 72, "bits": 256}):
+        got = near_copies.near_duplicates(spark.createDataFrame(texts, "doc_id long, text string"), **more).collect()
+        assert {r["doc_id"]: r["component_id"] for r in got} == {1: 1, 2: 1, 3: 3}
