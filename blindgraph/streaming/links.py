@@ -114,22 +114,40 @@ def state_last_event(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def standing_query(spark: SparkSession, sf_dir: str, answer: Callable[[DataFrame], bool] | None = None) -> DataFrame:
-    """(batch, links, users): each batch's purchases become links of consecutive users; a
-    standing query may be asked of the graph so far through `answer`."""
+    """(a, b): consecutive purchases of an hour, in the order of (ts, event_id) over all that
+    was read, link their users. A standing query may be asked of the graph so far through
+    `answer`; the result is then (batch, hit).
+
+    Purchases are kept as state, a table by hour. Each batch orders anew the hours that it
+    has purchases of and replaces their links, so neither the number of files nor the
+    batches they fall into matters, and a late purchase parts the two it comes between.
+    """
     path = _folder(spark)
+    kept, links = "event_id long, user_id long, ts timestamp, hour long", "a long, b long, hour long, batch int"
+
+    def current() -> DataFrame:
+        """The links so far: of each hour those of the last batch that wrote it."""
+        rows = spark.read.schema(links).parquet(f"{path}/links")
+        last = rows.groupBy("hour").agg(F.max("batch").alias("batch"))
+        return rows.join(last, ["hour", "batch"]).where("a is not null").select("a", "b").distinct()
 
     def grow(batch: DataFrame, number: int) -> None:
-        order = Window.partitionBy(F.date_trunc("hour", "ts")).orderBy("ts", "event_id")
-        pairs = batch.where("event_type = 'purchase'").withColumn("p", F.lag("user_id").over(order)).where("p != user_id")
-        pairs.select(F.least("p", "user_id").alias("a"), F.greatest("p", "user_id").alias("b")).distinct().write.mode("overwrite").parquet(f"{path}/links/batch={number}")
+        bought = batch.where("event_type = 'purchase'").select(F.col("event_id").cast("long"), F.col("user_id").cast("long"), "ts", F.coalesce(F.unix_seconds(F.date_trunc("hour", "ts")), F.lit(-(2**62))).alias("hour"))
+        bought.write.mode("overwrite").parquet(f"{path}/bought/batch={number}")
+        every = spark.read.schema(kept).parquet(f"{path}/bought")
+        here = every.where(F.col("batch") == number).select("hour").distinct()
+        order = Window.partitionBy("hour").orderBy("ts", "event_id")
+        p = every.join(here, "hour", "left_semi").withColumn("p", F.lag("user_id").over(order))
+        apart = F.col("p") != F.col("user_id")
+        pairs = p.select(F.when(apart, F.least("p", "user_id")).alias("a"), F.when(apart, F.greatest("p", "user_id")).alias("b"), "hour").distinct()
+        pairs.write.mode("overwrite").parquet(f"{path}/links/batch={number}")
         if answer:
-            hit = answer(spark.read.parquet(f"{path}/links").select("a", "b").distinct())
-            spark.createDataFrame([(number, hit)], "batch int, hit boolean").write.mode("overwrite").parquet(f"{path}/answers/n={number}")
+            spark.createDataFrame([(number, answer(current()))], "batch int, hit boolean").write.mode("overwrite").parquet(f"{path}/answers/n={number}")
 
     source(spark, sf_dir).writeStream.option("checkpointLocation", f"{path}/state").trigger(availableNow=True).foreachBatch(grow).start().awaitTermination()
     if answer:
         return spark.read.parquet(f"{path}/answers").select("batch", "hit")
-    return spark.read.parquet(f"{path}/links").select("a", "b").distinct()
+    return current()
 
 
 def both() -> dict[str, tuple[Callable, str | None]]:
