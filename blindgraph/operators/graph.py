@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -36,11 +37,12 @@ class LabeledGraph:
     def restricted(self, labels: list[int]) -> DataFrame:
         return self.edges.where(F.col("src_label").isin(labels) & F.col("dst_label").isin(labels))
 
-    def components(self, rounds: int = 50) -> DataFrame:
-        """(id, component): smallest id reachable, by neighbours' minima and pointer jumps,
-        each round checkpointed where the session has a shared folder."""
+    def components(self, rounds: int | None = None) -> DataFrame:
+        """(id, component): smallest id reachable, by neighbours' minima and pointer jumps until
+        nothing changes, each round checkpointed where the session has a shared folder. If
+        given, `rounds` are the most to try; running out of them is an error."""
         label = self.vertices.select("id", F.col("id").alias("component"))
-        for _ in range(rounds):
+        for _ in itertools.count() if rounds is None else range(rounds):
             near = self.edges.join(label, self.edges.dst == label.id).groupBy("src").agg(F.min("component").alias("near"))
             lower = label.join(near, label.id == near.src, "left").select("id", F.least("component", F.coalesce("near", "component")).alias("component"))
             jump = lower.select(F.col("id").alias("at"), F.col("component").alias("up"))
@@ -49,7 +51,7 @@ class LabeledGraph:
             if not new.exceptAll(label).limit(1).count():
                 return new
             label = new
-        return label
+        raise RuntimeError(f"components have not settled in {rounds} rounds")
 
     def largest_component(self) -> LabeledGraph:
         """The component with most vertices, of several the one with the smallest id."""

@@ -11,6 +11,7 @@ from blindgraph.client import cipher
 from blindgraph.client import query as cq
 from blindgraph.functions import bounds, slots
 from blindgraph.operators import shapes, verify
+from blindgraph.operators.graph import from_edges
 from blindgraph.plans import workloads
 
 TOY = cq.QueryGraph.of((0, 1, 2, 2), [(0, 1), (0, 2), (1, 2), (1, 3)])
@@ -117,3 +118,12 @@ def test_server_side_knows_no_keys():
 
 def test_patterns():
     assert all(q.m == len(q.labels) for q in workloads.patterns().values())
+
+
+def test_components_that_have_not_settled_are_an_error(spark):
+    """A path whose smallest id lies at its end."""
+    ids = [1, 30, 7, 22, 15, 9, 28, 3, 19, 12]
+    g = from_edges(spark.createDataFrame(list(zip(ids, ids[1:], strict=False)), "a long, b long"))
+    with pytest.raises(RuntimeError):
+        g.components(rounds=1)
+    assert {tuple(r) for r in g.components().collect()} == {(i, 1) for i in ids}
