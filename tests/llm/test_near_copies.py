@@ -3,9 +3,11 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 
 from blindgraph.llm import near_copies
+from blindgraph.llm.shared import spread_labels
 from blindgraph.llm.simhash import fingerprint
 
 SCHEMA = "doc_id long, text string, fp string, node int, label int"
@@ -104,3 +106,50 @@ def test_equal_sets_with_other_repeats_are_copies(spark):
     for more in ({}, {"radius": 72, "bits": 256}):
         got = near_copies.near_duplicates(spark.createDataFrame(texts, "doc_id long, text string"), **more).collect()
         assert {r["doc_id"]: r["component_id"] for r in got} == {1: 1, 2: 1, 3: 3}
+
+
+def test_labels_stay_whole_over_many_calls():
+    """Pairs given one at a time make the classes that they make at once."""
+    dice = random.Random(2)
+    for _ in range(300):
+        n = dice.randrange(2, 12)
+        pairs = [(dice.randrange(n), dice.randrange(n)) for _ in range(dice.randrange(1, 14))]
+        label = np.arange(n)
+        for i, j in pairs:
+            spread_labels(label, np.array([i]), np.array([j]))
+        want = list(range(n))
+        for _ in range(n):
+            for i, j in pairs:
+                want[i] = want[j] = min(want[i], want[j])
+        once = np.arange(n)
+        spread_labels(once, *np.array(pairs).T)
+        assert label.tolist() == once.tolist() == want
+
+
+@pytest.mark.parametrize(("tile", "piece"), [(7, 2_000), (16_384, 400), (40, 9_000)])
+def test_cut_components(spark, rows, tile, piece, monkeypatch):
+    """Cells beyond a tile and components beyond a piece lose no link."""
+    monkeypatch.setattr(near_copies, "TILE", tile)
+    monkeypatch.setattr(near_copies, "PIECE", piece)
+    monkeypatch.setattr(near_copies, "ENVOYS", 2)
+    df = spark.createDataFrame([(i, t, "x", 0, 0) for i, t in rows], SCHEMA).repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in near_copies.near_duplicates(df, radius=72, bits=256).collect()}
+    assert got == brute(rows, radius=64)
+
+
+def test_nothing_grows_with_the_square_of_a_group(spark):
+    """Near copies of one text, most of them too far from each other to link: rows that any
+    step makes stay within a few times the rows given."""
+    dice = random.Random(4)
+    text = [f"w{dice.randrange(10_000)}" for _ in range(120)]
+    docs = []
+    for i in range(600):
+        new = list(text)
+        for _ in range(dice.randrange(0, 16)):
+            new[dice.randrange(len(new))] = f"x{dice.randrange(100_000)}"
+        docs.append((i, " ".join(new)))
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in near_copies.near_duplicates(df, radius=72, bits=256).collect()}
+    assert got == brute(docs, radius=64)
+    profile = near_copies.profiles(df, 5, bits=256).withColumnRenamed("doc_id", "node")
+    assert near_copies.cell_links(profile, 72, 0.8).count() <= near_copies.CELLS * len(docs)
