@@ -1,11 +1,13 @@
 """Licence scans with a positional rare-token index, in DataFrame functions only.
 
-Templates are short licence passages. Their words form a small vocabulary whose document
-counts come from all documents. For each template whose mandatory key phrase stands in it, a
-file looks up the template's own words of highest inverse document frequency, takes from the
-postings where the template has them, and counts votes for each difference between file and
-template position; the template is found where enough votes agree. Templates do not share
-the looked-up words, so a passage that stands word for word is found beside any others.
+Templates are licence passages. Their words form a small vocabulary whose document counts
+come from all documents. One index lists, for each word, the templates and places where it
+stands. For each template whose mandatory key phrase stands in it, a file looks up the
+template's own words of highest inverse document frequency, takes their postings, and counts
+votes for each difference between file and template position; the template is found where
+enough votes agree. Templates do not share the looked-up words, so a passage that stands word
+for word is found beside any others. Templates and index are data: the plan does not grow
+with them.
 """
 
 from __future__ import annotations
@@ -31,6 +33,20 @@ TEMPLATES = (
     ("mit", "permission is hereby granted free of charge to any person obtaining a copy of this software and associated documentation files", "permission is hereby granted free of charge"),
     ("mpl", "this source code form is subject to the terms of the mozilla public license v 2 0", "mozilla public license"),
     ("unlicense", "this is free and unencumbered software released into the public domain", "free and unencumbered software"),
+    ("agpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu affero general public license as published by the free software foundation either version 3 of the license or at your option any later version", "gnu affero general public license"),
+    ("apache", "unless required by applicable law or agreed to in writing software distributed under the license is distributed on an as is basis without warranties or conditions of any kind either express or implied see the license for the specific language governing permissions and limitations under the license", "distributed under the license is distributed on an as is basis"),
+    ("artistic", "the intent of this document is to state the conditions under which a package may be copied such that the copyright holder maintains some semblance of artistic control over the development of the package", "semblance of artistic control"),
+    ("bsd", "neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission", "endorse or promote products derived from this software"),
+    ("cc0", "to the extent possible under law the author has dedicated all copyright and related and neighboring rights to this software to the public domain worldwide", "dedicated all copyright and related and neighboring rights"),
+    ("cddl", "the contents of this file are subject to the terms of the common development and distribution license", "common development and distribution license"),
+    ("epl", "this program and the accompanying materials are made available under the terms of the eclipse public license v2 0", "eclipse public license"),
+    ("gpl", "this program is free software you can redistribute it and or modify it under the terms of the gnu general public license as published by the free software foundation either version 3 of the license or at your option any later version", "gnu general public license"),
+    ("isc", "the software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness", "the author disclaims all warranties with regard to this software"),
+    ("lgpl", "this library is free software you can redistribute it and or modify it under the terms of the gnu lesser general public license as published by the free software foundation either version 2 1 of the license or at your option any later version", "gnu lesser general public license"),
+    ("mit", "the above copyright notice and this permission notice shall be included in all copies or substantial portions of the software the software is provided as is without warranty of any kind express or implied including but not limited to the warranties of merchantability fitness for a particular purpose and noninfringement", "above copyright notice and this permission notice shall be included"),
+    ("mpl", "if a copy of the mpl was not distributed with this file you can obtain one at http mozilla org mpl 2 0", "copy of the mpl was not distributed with this file"),
+    ("wtfpl", "everyone is permitted to copy and distribute verbatim or modified copies of this license document and changing it is allowed as long as the name is changed", "changing it is allowed as long as the name is changed"),
+    ("zlib", "this software is provided as is without any express or implied warranty in no event will the authors be held liable for any damages arising from the use of this software", "in no event will the authors be held liable"),
 )
 #: Phrases of the base labels.
 PHRASES = (("mit license", "mit"), ("apache license", "apache"), ("general public license", "gpl"))
@@ -69,32 +85,38 @@ def document_counts(words: DataFrame, templates: tuple = TEMPLATES) -> tuple[int
     return got.pop("", 0), got
 
 
-def _vote(number: int, label: str, passage: str) -> Column:
-    """Array of none or one struct(label, word, score, votes): where most of the words that
-    the template of this number looks up agree on the passage's beginning."""
-    mine = F.col("rare")[number]
-    posts: dict[str, list[int]] = {}
-    for at, w in enumerate(passage.split()):
-        posts.setdefault(w, []).append(at)
-    index = F.create_map(*[x for w, ats in posts.items() for x in (F.lit(w), F.array(*map(F.lit, ats)))])
-    known = F.filter("placed", lambda x: F.array_contains(mine, x["w"]))
-    starts = F.flatten(F.transform(known, lambda x: F.transform(index[x["w"]], lambda p: x["at"] - p)))
-    asked = F.size(mine)
+def postings(templates: tuple = TEMPLATES) -> Column:
+    """The index: word to array of struct(t, p), the numbers of template and place."""
+    posts: dict[str, list[Column]] = {}
+    for t, (_, passage, _) in enumerate(templates):
+        for p, w in enumerate(passage.split()):
+            posts.setdefault(w, []).append(F.struct(F.lit(t).alias("t"), F.lit(p).alias("p")))
+    return F.create_map(*[x for w, at in posts.items() for x in (F.lit(w), F.array(*at))])
 
-    def longest_run(starts: Column) -> Column:
-        """Most frequent value, the smallest of several, in one pass over the sorted values."""
-        begin = F.struct(F.lit(None).cast("int").alias("value"), F.lit(0).alias("run"), F.lit(0).alias("votes"), F.lit(None).cast("int").alias("best"))
 
-        def step(a: Column, x: Column) -> Column:
-            run = F.when(a["value"] == x, a["run"] + 1).otherwise(F.lit(1))
-            more = run > a["votes"]
-            return F.struct(x.alias("value"), run.alias("run"), F.when(more, run).otherwise(a["votes"]).alias("votes"), F.when(more, x).otherwise(a["best"]).alias("best"))
+def lookups(idf: dict[str, float], templates: tuple = TEMPLATES) -> Column:
+    """Array of struct(t, label, key, sign, words): a template's key phrase, the phrase's word
+    of highest inverse document frequency, and all its words, highest first."""
+    def order(text: str) -> list[str]:
+        return sorted(set(text.split()), key=lambda w: (-idf[w], w))
 
-        return F.aggregate(F.array_sort(starts), begin, step)
+    return F.array(*[
+        F.struct(F.lit(t).alias("t"), F.lit(label).alias("label"), F.lit(f" {key} ").alias("key"), F.lit(order(key)[0]).alias("sign"), F.array(*map(F.lit, order(passage))).alias("words"))
+        for t, (label, passage, key) in enumerate(templates)
+    ])
 
-    votes = F.transform(F.array(starts), longest_run)[0]
-    best = F.transform(F.array(votes), lambda v: F.struct(F.lit(label).alias("label"), v["best"].cast("long").alias("word"), F.least(F.lit(1.0), v["votes"] / asked).alias("score"), v["votes"].alias("votes")))
-    return F.filter(F.when(F.col("rare").isNotNull() & (asked > 0), best).otherwise(F.array()), lambda x: (x["votes"] >= VOTES) & (x["score"] >= SHARE))
+
+def _most_frequent(starts: Column) -> Column:
+    """struct(best, votes): the most frequent value, the smallest of several, in one pass over
+    the sorted values."""
+    begin = F.struct(F.lit(None).cast("int").alias("value"), F.lit(0).alias("run"), F.lit(0).alias("votes"), F.lit(None).cast("int").alias("best"))
+
+    def step(a: Column, x: Column) -> Column:
+        run = F.when(a["value"] == x, a["run"] + 1).otherwise(F.lit(1))
+        more = run > a["votes"]
+        return F.struct(x.alias("value"), run.alias("run"), F.when(more, run).otherwise(a["votes"]).alias("votes"), F.when(more, x).otherwise(a["best"]).alias("best"))
+
+    return F.aggregate(F.array_sort(starts), begin, step)
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templates: tuple = TEMPLATES) -> DataFrame:
@@ -129,23 +151,25 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", templa
         F.when(n_base > 0, F.array_distinct(F.transform("which", lambda x: label_of[x]))).otherwise(F.array().cast("array<string>")).alias("base"),
     )
 
-    # the index: only files with all words of some key phrase are looked up
+    # the index: only files with a key phrase look anything up
     vocab = F.array(*map(F.lit, vocabulary(templates)))
-    keys = [F.array(*map(F.lit, sorted(set(key.split())))) for _, _, key in templates]
     row = row.withColumn("present", F.array_intersect("words", vocab))
-    able = F.lit(False)
-    for k in keys:
-        able = able | (F.size(F.array_except(k, F.col("present"))) == 0)
-    rare = []
-    for _, passage, key in templates:
-        order = F.array(*map(F.lit, sorted(set(passage.split()), key=lambda w: (-idf[w], w))))
-        own = F.slice(F.array_intersect(order, F.col("present")), 1, RARE)
-        rare.append(F.when(F.contains("norm", F.lit(f" {key} ")), own).otherwise(F.array().cast("array<string>")))
-    row = row.withColumn("rare", F.when(able, F.array(*rare))).withColumn("looked_up", F.array_distinct(F.flatten("rare")))
+    able = F.filter(lookups(idf, templates), lambda t: F.array_contains("present", t["sign"]) & F.contains(F.col("norm"), t["key"]))
+    row = row.withColumn("asked", F.when(F.size("present") > 0, F.transform(able, lambda t: F.struct(t["t"].alias("t"), t["label"].alias("label"), F.slice(F.array_intersect(t["words"], F.col("present")), 1, RARE).alias("rare")))))
+    row = row.withColumn("looked_up", F.array_distinct(F.flatten("asked.rare")))
     placed = F.filter(F.transform("words", lambda w, i: F.struct(w.alias("w"), i.alias("at"))), lambda x: F.array_contains(F.col("looked_up"), x["w"]))
-    row = row.withColumn("placed", F.when(F.size("looked_up") > 0, placed))
-    found = [_vote(k, label, passage) for k, (label, passage, _) in enumerate(templates)]
-    row = row.withColumn("found", F.when(F.col("rare").isNotNull(), F.transform(F.concat(*found), lambda x: F.struct(x["label"], x["word"], x["score"]))))
+    posted = F.transform(placed, lambda x: F.struct(x["w"].alias("w"), F.transform(postings(templates)[x["w"]], lambda e: F.struct(e["t"].alias("t"), (x["at"] - e["p"]).alias("start"))).alias("posts")))
+    row = row.withColumn("posted", F.when(F.size("looked_up") > 0, posted))
+
+    def starts(t: Column) -> Column:
+        own = F.filter("posted", lambda x: F.array_contains(t["rare"], x["w"]))
+        return F.flatten(F.transform(own, lambda x: F.transform(F.filter(x["posts"], lambda e: e["t"] == t["t"]), lambda e: e["start"])))
+
+    def vote(t: Column) -> Column:
+        return F.transform(F.array(_most_frequent(starts(t))), lambda v: F.struct(t["label"].alias("label"), v["best"].cast("long").alias("word"), F.least(F.lit(1.0), v["votes"] / F.greatest(F.lit(1), F.size(t["rare"]))).alias("score"), v["votes"].alias("votes")))[0]
+
+    found = F.filter(F.transform("asked", vote), lambda x: (x["votes"] >= VOTES) & (x["score"] >= SHARE))
+    row = row.withColumn("found", F.when(F.size("looked_up") > 0, F.transform(found, lambda x: F.struct(x["label"], x["word"], x["score"]))))
     more = F.coalesce(F.transform("found", lambda x: x["label"]), F.array().cast("array<string>"))
     score = F.coalesce(F.array_max(F.transform("found", lambda x: x["score"])), F.lit(0.0))
     return row.select(
