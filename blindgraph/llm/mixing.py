@@ -3,7 +3,9 @@
 A source's repetition rate is its target share of the characters over its actual share,
 times the wanted size. Every document draws its number of copies by inverting the Poisson
 distribution of that mean at a uniform number hashed from its id, is exploded by that number,
-and the copies are shuffled over all partitions by a hash.
+and the copies are shuffled over all partitions by a hash. A mean above `PART` is a sum of
+equal parts, each drawn at a number of its own: sums of Poisson numbers are Poisson numbers, so
+no rate is too large and the tables stay short.
 """
 
 from __future__ import annotations
@@ -13,7 +15,7 @@ from pyspark.sql import functions as F
 
 from .shared import partitions, stored
 
-LONGEST = 10_000  # means above this would need longer distribution tables than are sensible
+PART = 1_000
 
 
 def uniform(*parts: Column) -> Column:
@@ -47,8 +49,8 @@ def rates(docs: DataFrame, weights: dict[str, float] | None = None, power: float
         held = held.withColumn("weight", F.pow(F.col("chars").cast("double"), F.lit(power)))
     held = stored(held)
     chars, weight = held.agg(F.coalesce(F.sum("chars"), F.lit(0)), F.coalesce(F.sum("weight"), F.lit(0.0))).first()
-    share = F.lit(size) * F.col("weight") / F.lit(float(weight)) * F.lit(float(chars)) / F.col("chars")
-    rate = F.when(F.col("chars") > 0, F.least(F.lit(float(LONGEST)), share)).otherwise(F.lit(0.0)) if chars and weight else F.lit(0.0)
+    share = F.lit(float(size)) * F.col("weight") / F.lit(float(weight)) * F.lit(float(chars)) / F.col("chars")
+    rate = F.when(F.col("chars") > 0, share).otherwise(F.lit(0.0)) if chars and weight else F.lit(0.0)
     return held.select("source", rate.alias("rate"))
 
 
@@ -65,16 +67,22 @@ def mix(
     """docs' columns and `copy` (from 1) and `place`: rows drawn 0 or more times, then
     dealt over partitions and sorted in them by `place`, a hash of id, copy and seed.
 
-    `size` is the wanted amount as a multiple of the characters given. A row without
-    characters' source share draws nothing; rows with a null id share one draw, and rows that
+    `size` is the wanted amount as a multiple of the characters given. Rates have no upper
+    limit. A row without characters' source share draws nothing; rows with a null id share one draw, and rows that
     repeat draw alike; an empty table gives an empty result. Columns of docs named copy or
     place, or beginning with _mix_, are dropped.
     """
     taken = docs.select(*[c for c in docs.columns if c not in ("copy", "place") and not c.startswith("_mix_")])
-    table = rates(taken, weights, power, size, text_col, source_col).select(F.col("source").alias("_mix_source"), _distribution(F.col("rate")).alias("_mix_cdf"))
-    drawn = uniform(F.lit(seed), F.col(id_col))
-    joined = taken.withColumn("_mix_u", drawn).join(table, F.col(source_col).eqNullSafe(F.col("_mix_source")))
-    copies = F.size(F.filter("_mix_cdf", lambda c: c <= F.col("_mix_u")))
-    many = joined.withColumn("_mix_n", copies).where("_mix_n > 0").select(*taken.columns, F.explode(F.sequence(F.lit(1), F.col("_mix_n"))).alias("copy"))
+    rate = rates(taken, weights, power, size, text_col, source_col).withColumn("_mix_parts", F.greatest(F.lit(1), F.ceil(F.col("rate") / PART)).cast("int"))
+    table = rate.select(F.col("source").alias("_mix_source"), "_mix_parts", _distribution(F.col("rate") / F.col("_mix_parts")).alias("_mix_cdf"))
+    joined = taken.join(table, F.col(source_col).eqNullSafe(F.col("_mix_source")))
+
+    def draw(u: Column) -> Column:
+        return F.size(F.filter("_mix_cdf", lambda c: c <= u))
+
+    more = F.aggregate(F.sequence(F.lit(2), F.col("_mix_parts")), F.lit(0), lambda n, j: n + F.transform(F.array(uniform(F.lit(seed), F.col(id_col), j)), draw)[0])
+    first = F.transform(F.array(uniform(F.lit(seed), F.col(id_col))), draw)[0]
+    copies = first + F.when(F.col("_mix_parts") > 1, more).otherwise(0)
+    many = joined.withColumn("_mix_n", copies).where("_mix_n > 0").select(*[F.col(f"`{c}`") for c in taken.columns], F.explode(F.sequence(F.lit(1), F.col("_mix_n"))).alias("copy"))
     placed = many.withColumn("place", F.md5(F.concat_ws("|", F.lit(str(seed)), F.coalesce(F.col(id_col).cast("string"), F.lit("")), F.col("copy").cast("string")).cast("binary")))
     return placed.repartition(partitions(docs.sparkSession), "place").sortWithinPartitions("place", "copy")

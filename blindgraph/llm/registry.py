@@ -12,7 +12,7 @@ from .shared import table
 
 
 def op1_onebit_search(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return onebit.search(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0, k=5)
+    return onebit.search(table(spark, sf_dir, "embeddings"), F.col("id") % 50 == 0, k=5).drop("reranked")
 
 
 def op2_token_count(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -96,18 +96,20 @@ with recursive held as (
 weighed as (select source, chars, pow(chars::double, 0.5) as weight from held),
 total as (select sum(chars) as all_chars, sum(weight) as all_weight from weighed),
 rate as (
-    select source, case when chars > 0 and all_weight > 0 then least(10000.0, 1.0 * weight / all_weight * all_chars / chars) else 0.0 end as rate
-    from weighed, total),
+    select source, rate, greatest(1, ceil(rate / 1000))::int as parts, rate / greatest(1, ceil(rate / 1000)) as mean
+    from (select source, case when chars > 0 and all_weight > 0 then 1.0 * weight / all_weight * all_chars / chars else 0.0 end as rate from weighed, total) t),
 dist as (
-    select source, rate, 0 as k, -rate as lg, exp(-rate) as cdf from rate
+    select source, mean, 0 as k, -mean as lg, exp(-mean) as cdf from rate
     union all
-    select source, rate, k + 1, lg + ln(rate) - ln((k + 1)::double), cdf + exp(lg + ln(rate) - ln((k + 1)::double))
-    from dist where rate > 0 and k < ceil(rate + 10 * sqrt(rate) + 30)),
+    select source, mean, k + 1, lg + ln(mean) - ln((k + 1)::double), cdf + exp(lg + ln(mean) - ln((k + 1)::double))
+    from dist where mean > 0 and k < ceil(mean + 10 * sqrt(mean) + 30)),
+numbered as (select *, row_number() over () as line from documents),
 drawn as (
-    select d.*, (('0x' || substr(md5('17|' || coalesce(doc_id::varchar, '')), 1, 12))::bigint::double + 0.5) / 281474976710656.0 as u from documents d),
-counted as (
-    select d.doc_id, d.text, d.lang, d.source, d.n_chars, (select count(*) from dist p where p.source is not distinct from d.source and p.cdf <= d.u) as n
-    from drawn d)
+    select n.line, r.source, (('0x' || substr(md5('17|' || coalesce(n.doc_id::varchar, '') || case when j > 1 then '|' || j::varchar else '' end), 1, 12))::bigint::double + 0.5) / 281474976710656.0 as u
+    from (select n.line, n.doc_id, n.source as s from numbered n) n join rate r on r.source is not distinct from n.s, lateral (select unnest(range(1, r.parts + 1)) as j) p),
+summed as (
+    select line, sum(k) as n from (select line, (select count(*) from dist p where p.source is not distinct from w.source and p.cdf <= w.u) as k from drawn w) t group by line),
+counted as (select d.doc_id, d.text, d.lang, d.source, d.n_chars, s.n from numbered d join summed s on s.line = d.line)
 select doc_id, text, lang, source, n_chars, c::int as copy, md5('17|' || coalesce(doc_id::varchar, '') || '|' || c::varchar) as place
 from (select *, unnest(range(1, n + 1)) as c from counted where n > 0)
 """
