@@ -5,8 +5,13 @@ encoding inferred from its characters (hexadecimal, base32, capitals and digits,
 is tested for what random bytes in that encoding would show: uniform use of the alphabet
 (chi-squared), runs above and below the middle, and no serial correlation. The three p-values
 combine into one. Small values say "not random"; Benjamini-Hochberg control within each class
-of lengths decides which tokens that is said of. What is left, and long enough for its
-encoding that ordinary text would have failed with good power, is a span of kind `random`.
+of lengths decides which tokens that is said of.
+
+What is left may be random or too short to tell. So a second p-value says how likely text that
+departs from uniform by at least its encoding's margin would look as uniform as the token
+does (noncentral chi-squared). Benjamini-Hochberg control of that one, again within classes of
+lengths, bounds the share of such text among the tokens taken for random: the false secrets.
+A span of kind `random` is a token of the second call and not of the first.
 """
 
 from __future__ import annotations
@@ -34,12 +39,13 @@ ENCODINGS = (
     ("capital", "^[A-Z0-9]+$", "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ", 1.4),
     ("base64", "^[A-Za-z0-9+/_-]+$", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", 3.2),
 )
-POWER = 3.29  # sum of the normal quantiles of 5 % error of either kind
 GRID = 20  # steps of the p-value grid a power of ten
 DEEPEST = 20 * GRID
 BLOCK = 256
+LETTERS = 65_536  # characters of a token that are split at once
+PART = 4096  # characters of a text that are cut from at once
 SPAN = "struct<start:int,kind:int,stop:int>"
-CANDIDATE = "struct<start:int,stop:int,class:int,level:int,able:boolean>"
+CANDIDATE = "struct<start:int,stop:int,class:int,level:int,likeness:int>"
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -72,8 +78,8 @@ def _spans_of(text: Column, matches: Column, pattern: str) -> Column:
 
 
 def _battery(token: Column) -> Column:
-    """struct<p, length, able> of one token: the combined p-value, and whether its length has
-    power for its encoding."""
+    """struct<p, length, text> of one token: the combined p-value of randomness, and the
+    p-value of being text in its encoding."""
     out = None
     for _, pattern, alphabet, apart in reversed(ENCODINGS):
         shown = F.lower(token) if alphabet.endswith("f") else F.translate(token, "-_", "+/")
@@ -82,6 +88,11 @@ def _battery(token: Column) -> Column:
     return out
 
 
+def _cube_root_z(x: Column, mean: Column, spread: Column) -> Column:
+    """Normal deviate of a sum of squares with this mean and variance `spread`, by cube roots."""
+    return let(spread / (9 * mean * mean), lambda v: (F.pow(x / mean, F.lit(1 / 3)) - (1 - v)) / F.sqrt(v))
+
+
 def _judge(alphabet: str, apart: float) -> Callable[[Column], Column]:
     """The tests of one token, written in the alphabet."""
     k = len(alphabet)
@@ -97,6 +108,9 @@ def _judge(alphabet: str, apart: float) -> Callable[[Column], Column]:
             (a["lag"] + F.when(first, F.lit(0.0)).otherwise(a["last"] * d)).alias("lag"),
             (a["high"] + (x >= half).cast("double")).alias("high"), (a["runs"] + turn).alias("runs"))
 
+    def digits(s: Column) -> Column:
+        return F.filter(F.transform(F.split(s, ""), lambda c: F.instr(F.lit(alphabet), c) - 1), lambda d: d >= 0)
+
     def spread_z(n: Column, high: Column, runs: Column) -> Column:
         def body(mean: Column) -> Column:
             return let((mean - 1) * (mean - 2) / (n - 1), lambda v: F.when(v > 0, (runs - mean) / F.sqrt(v)).otherwise(F.lit(9.0)))
@@ -111,27 +125,36 @@ def _judge(alphabet: str, apart: float) -> Callable[[Column], Column]:
 
     def judge(s: Column) -> Column:
         n = F.length(s).cast("double")
-        counts = F.array(*[F.length(s) - F.length(F.replace(s, F.lit(x), F.lit(""))) for x in alphabet])
-        chi = F.greatest(F.lit(0.0), F.aggregate(counts, F.lit(0.0), lambda a, c: a + c * c) * k / n - n)
-        z1 = (F.pow(chi / free, F.lit(1 / 3)) - (1 - 2 / (9 * free))) / math.sqrt(2 / (9 * free))
-        digits = F.filter(F.transform(F.split(s, ""), lambda c: F.instr(F.lit(alphabet), c) - 1), lambda d: d >= 0)
+        counts = F.array(*[(F.length(s) - F.length(F.replace(s, F.lit(x), F.lit("")))).cast("double") for x in alphabet])
+        square = F.greatest(F.lit(0.0), F.aggregate(counts, F.lit(0.0), lambda a, c: a + c * c) * k / n - n)
+        blocks = F.sequence(F.lit(0), F.floor((F.length(s) - 1) / LETTERS).cast("int"))
+        sums = F.aggregate(blocks, begin, lambda a, b: F.aggregate(digits(F.substring(s, b * LETTERS + 1, F.lit(LETTERS))), a, step))
+        ends = F.aggregate(digits(F.concat(F.left(s, F.lit(1)), F.right(s, F.lit(1)))), F.lit(0.0), lambda a, d: a + d)
+        uniform = (F.lit(float(free)), F.lit(2.0 * free))
+        beside = apart * n  # how far text lies from uniform at least
 
-        def rest(d: Column) -> Column:
-            def tests(m: Column) -> Column:
-                z2 = spread_z(n, m["high"], m["runs"])
-                z3 = lag_z(n, m, (F.element_at(d, 1) + F.element_at(d, -1)).cast("double"))
-                return F.least(F.lit(1.0), 3 * F.least(tail(z1), 2 * tail(F.abs(z2)), 2 * tail(F.abs(z3))))
+        def tests(m: Column, chi: Column) -> Column:
+            z1, z2, z3 = _cube_root_z(chi, *uniform), spread_z(n, m["high"], m["runs"]), lag_z(n, m, ends)
+            return F.least(F.lit(1.0), 3 * F.least(tail(z1), 2 * tail(F.abs(z2)), 2 * tail(F.abs(z3))))
 
-            return let(F.aggregate(d, begin, step), tests)
+        def both(chi: Column) -> Column:
+            # noncentral chi-squared of the departure: mean free + beside, variance 2 free + 4 beside
+            text = tail(-_cube_root_z(chi, free + beside, 2 * free + 4 * beside))
+            return F.struct(let(sums, lambda m: tests(m, chi)).alias("p"), F.length(s).alias("length"), text.alias("text"))
 
-        return F.struct(let(digits, rest).alias("p"), F.length(s).alias("length"), (n >= math.ceil(POWER * math.sqrt(2 * free) / apart)).alias("able"))
+        return let(square, both)
 
     return judge
 
 
+def _level(p: Column) -> Column:
+    """The p-value's place on the grid; greater is smaller."""
+    return F.least(F.lit(DEEPEST), F.greatest(F.lit(0), F.floor(-F.log10(F.greatest(p, F.lit(1e-300))) * GRID))).cast("int")
+
+
 def scanned(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """docs with columns _text (null: empty), _base (array of spans) and _tokens (candidates
-    with length class and p-value level)."""
+    with length class and the grid levels of both p-values)."""
     d = docs.withColumn("_text", F.coalesce(F.col(text_col).cast("string"), F.lit("")))
     d = d.withColumn("_assign", F.regexp_extract_all("_text", F.lit(ASSIGN), 0)).withColumn("_access", F.regexp_extract_all("_text", F.lit(ACCESS), 0))
     d = d.withColumn("_hex", F.regexp_extract_all("_text", F.lit(HEX), 0)).withColumn("_token", F.regexp_extract_all("_text", F.lit(TOKEN), 0))
@@ -147,28 +170,33 @@ def scanned(docs: DataFrame, text_col: str = "text") -> DataFrame:
     d = d.withColumn("_base", F.array_sort(F.concat(spans("_assign", ASSIGN, 0, F.col("_value")), spans("_access", ACCESS, 1), spans("_hex", HEX, 2))))
     judged = F.zip_with(_spans_of(F.col("_text"), F.col("_token"), TOKEN), F.transform("_token", _battery), lambda s, b: F.struct(
         s["start"].alias("start"), s["stop"].alias("stop"),
-        F.floor(F.log2(b["length"].cast("double"))).cast("int").alias("class"),
-        F.least(F.lit(DEEPEST), F.floor(-F.log10(F.greatest(b["p"], F.lit(1e-300))) * GRID)).cast("int").alias("level"),
-        b["able"].alias("able")))
+        F.floor(F.log2(b["length"].cast("double"))).cast("int").alias("class"), _level(b["p"]).alias("level"), _level(b["text"]).alias("likeness")))
     d = d.withColumn("_tokens", F.when(F.size("_token") > 0, judged).otherwise(F.array().cast(f"array<{CANDIDATE}>")))
     return d.drop("_assign", "_access", "_hex", "_token", "_value")
 
 
-def not_random(scan: DataFrame, rate: float) -> dict[int, int]:
-    """Length class to the least level at which tokens are declared not random, by
-    Benjamini-Hochberg over all tokens of the class on a grid of p-values. Sees one row a
-    class and level: at most 32 times 401."""
-    seen = scan.select(F.explode("_tokens").alias("t")).groupBy(F.col("t.class").alias("c"), F.col("t.level").alias("level")).agg(F.count("*").alias("n"))
+def declared(scan: DataFrame, level: str, rate: float) -> dict[int, int]:
+    """Length class to the least level at which tokens are declared, by Benjamini-Hochberg
+    over all tokens of the class on a grid of p-values. Sees one row a class and level: at
+    most 32 times 401."""
+    seen = scan.select(F.explode("_tokens").alias("t")).groupBy(F.col("t.class").alias("c"), F.col(f"t.{level}").alias("level")).agg(F.count("*").alias("n"))
     down = Window.partitionBy("c").orderBy(F.desc("level"))
     ranked = seen.withColumn("upto", F.sum("n").over(down)).withColumn("all", F.sum("n").over(Window.partitionBy("c")))
     hit = ranked.where(F.pow(F.lit(10.0), -F.col("level") / GRID) * F.col("all") <= rate * F.col("upto"))
     return {r["c"]: r["least"] for r in hit.groupBy("c").agg(F.min("level").alias("least")).collect()}
 
 
-def _all_spans(cut: dict[int, int]) -> Column:
-    """Base spans, and random tokens that lie in none of them."""
-    limit = F.create_map(*[F.lit(int(x)) for pair in cut.items() for x in pair]) if cut else F.create_map().cast("map<int,int>")
-    passed = F.filter("_tokens", lambda t: t["able"] & (t["level"] < F.coalesce(limit[t["class"]], F.lit(DEEPEST + 1))) & ~F.exists("_base", lambda b: (b["start"] <= t["start"]) & (t["stop"] <= b["stop"])))
+def calls(scan: DataFrame, rate: float) -> tuple[dict[int, int], dict[int, int]]:
+    """The least levels of "not random" and of "not text"."""
+    return declared(scan, "level", rate), declared(scan, "likeness", rate)
+
+
+def _all_spans(cuts: tuple[dict[int, int], dict[int, int]]) -> Column:
+    """Base spans, and tokens declared no text and not declared other than random, that lie in
+    none of them."""
+    limits = [F.create_map(*[F.lit(int(x)) for pair in c.items() for x in pair]) if c else F.create_map().cast("map<int,int>") for c in cuts]
+    never = F.lit(DEEPEST + 1)
+    passed = F.filter("_tokens", lambda t: (t["level"] < F.coalesce(limits[0][t["class"]], never)) & (t["likeness"] >= F.coalesce(limits[1][t["class"]], never)) & ~F.exists("_base", lambda b: (b["start"] <= t["start"]) & (t["stop"] <= b["stop"])))
     return F.array_sort(F.concat("_base", F.transform(passed, lambda t: F.struct(t["start"].alias("start"), F.lit(3).alias("kind"), t["stop"].alias("stop")))))
 
 
@@ -187,7 +215,7 @@ def find(docs: DataFrame, rate: float = 0.05, id_col: str = "doc_id", text_col:
     """
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     seen = stored(scanned(plain).select("doc_id", "_base", "_tokens"))
-    spans = seen.withColumn("spans", _all_spans(not_random(seen, rate)))
+    spans = seen.withColumn("spans", _all_spans(calls(seen, rate)))
     count = {k: F.size(F.filter("spans", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{name}") for k, name in enumerate(KINDS)}
     return spans.select("doc_id", *count.values(), F.col("_base").alias("base"), "spans")
 
@@ -197,15 +225,42 @@ def digest(found: DataFrame) -> DataFrame:
     return found.select("doc_id", "n_assign", "n_access", "n_hex", F.sha2(_joined(F.col("base")), 256).alias("base_sha256"), _joined(F.col("spans")).alias("spans"), "n_random")
 
 
+def _reach(spans: Column) -> Column:
+    """For each span of a list sorted by start, how far the spans before it reach (at first
+    0); maxima go by blocks, so that many spans stay cheap."""
+    def highest(part: Column) -> Column:
+        return F.coalesce(F.array_max(F.transform(part, lambda s: s["stop"])), F.lit(0))
+
+    tops = F.transform(F.sequence(F.lit(0), F.floor((F.size(spans) - 1) / BLOCK).cast("int")), lambda b: highest(F.slice(spans, b * BLOCK + 1, F.lit(BLOCK))))
+    return let(tops, lambda t: F.transform(spans, lambda s, i: F.greatest(
+        F.coalesce(F.array_max(F.slice(t, F.lit(1), F.floor(i / BLOCK).cast("int"))), F.lit(0)),
+        highest(F.slice(spans, F.floor(i / BLOCK).cast("int") * BLOCK + 1, i % BLOCK)))))
+
+
+def _masked(text: Column, spans: Column, mark: str) -> Column:
+    """The text with the spans, overlapping ones as one, replaced. Pieces come from parts of
+    bounded length, so that no piece costs a walk through the whole text."""
+    def cut(parts: Column, a: Column, b: Column) -> Column:
+        first, last = F.floor(a / PART).cast("int"), F.floor((b - 1) / PART).cast("int")
+        pieces = F.transform(F.sequence(first, last), lambda k: let(F.greatest(a - k * PART, F.lit(0)), lambda begin: F.substring(F.get(parts, k), begin + 1, F.least(b - k * PART, F.lit(PART)) - begin)))
+        return F.when(b > a, F.array_join(pieces, "")).otherwise(F.lit(""))
+
+    def build(x: Column) -> Column:
+        before = F.zip_with(x["spans"], x["reach"], lambda s, r: F.when(s["start"] >= r, F.concat(cut(x["parts"], r, s["start"]), F.lit(mark))).otherwise(F.lit("")))
+        end = F.greatest(F.element_at(x["reach"], -1), F.element_at(x["spans"], -1)["stop"])
+        return F.concat(F.array_join(before, ""), cut(x["parts"], end, x["length"]))
+
+    parts = F.regexp_extract_all(text, F.lit(f"(?s)(.{{1,{PART}}})"), 1)
+    return let(spans, lambda s: let(F.struct(s.alias("spans"), _reach(s).alias("reach"), parts.alias("parts"), F.length(text).alias("length")), build))
+
+
 def redact(docs: DataFrame, rate: float = 0.05, text_col: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """docs with every span, overlapping ones as one, replaced by the mark; a null text stays
-    null. All columns keep their names and places."""
-    seen = scanned(docs, text_col)
-    spans = _all_spans(not_random(seen, rate))
-    start = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
-    folded = F.aggregate(spans, start, lambda a, s: F.struct(
-        F.when(s["start"] >= a["at"], F.concat(a["out"], F.substring(F.col("_text"), a["at"] + 1, s["start"] - a["at"]), F.lit(mark))).otherwise(a["out"]).alias("out"),
-        F.greatest(a["at"], s["stop"]).alias("at")),
-        lambda a: F.concat(a["out"], F.substring(F.col("_text"), a["at"] + 1, F.lit(2**31 - 1) - a["at"])))
-    clean = F.when(F.size(spans) == 0, F.col(text_col)).otherwise(folded)
-    return seen.withColumn(text_col, F.when(F.col(text_col).isNotNull(), clean)).select(*docs.columns)
+    null. All columns keep their names, places and values, whatever their names. The scan is
+    stored with the rows, so that it is done once."""
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("_row"))
+    seen = stored(scanned(rows, f"_row.`{text_col}`").drop("_text"))
+    text = F.col(f"_row.`{text_col}`").cast("string")
+    clean = F.when(F.size("_spans") == 0, text).otherwise(_masked(text, F.col("_spans"), mark))
+    made = seen.withColumn("_spans", _all_spans(calls(seen, rate)))
+    return made.select(*[F.when(text.isNotNull(), clean).alias(c) if c == text_col else F.col(f"_row.`{c}`").alias(c) for c in docs.columns])
