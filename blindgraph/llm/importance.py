@@ -2,8 +2,8 @@
 text weighs each document, and Gumbel top-k samples by these weights.
 
 The raw model counts every document. The target model counts documents labelled good, at
-most `fit_rows` of them, chosen by a hash of their id. Buckets whose target count is within
-the noise of what raw text would give (less than `sure` standard errors away) say nothing.
+most `fit_rows` of them, chosen by a hash of their id. Both are smoothed by a few counts a
+bucket.
 Up to `fit_rows` other documents of either label set the sample's size: the number of
 documents whose log weight reaches the value that best separates good from bad.
 """
@@ -77,13 +77,12 @@ def _counted(docs: DataFrame) -> DataFrame:
     return made.groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("target").alias("target"))
 
 
-def log_ratios(raw: np.ndarray, target: np.ndarray, sure: float) -> np.ndarray:
-    """Log of target over raw probability of each bucket; zero where it may be chance."""
+def log_ratios(raw: np.ndarray, target: np.ndarray, smooth: float) -> np.ndarray:
+    """Log of target over raw probability of each bucket. Both models are smoothed by `smooth`
+    counts a bucket, on the scale of the target, so that rare buckets say little."""
     if not target.sum():
         return np.zeros(len(raw))
-    expected = raw * (target.sum() / raw.sum())
-    ratio = np.log((target + 0.5) / (expected + 0.5))
-    return np.where(np.abs(target - expected) >= sure * np.sqrt(expected + 1), ratio, 0.0)
+    return np.log((target + smooth) / (raw * (target.sum() / raw.sum()) + smooth))
 
 
 def _weighed(docs: DataFrame, log_ratio: np.ndarray) -> DataFrame:
@@ -158,7 +157,7 @@ def fit(
     bad: str = "quality = 0",
     seed: int = 11,
     size: int | None = None,
-    sure: float = 4.0,
+    smooth: float = 5.0,
 ) -> tuple[Sample, DataFrame]:
     """The sample's rule, and (doc_id, log_weight, key) of all rows. Without `size` the
     labelled documents set it; without labels of both kinds nothing is rejected."""
@@ -175,14 +174,15 @@ def fit(
     counts = _counted(rows.join(marked, "doc_id", "left").withColumn("good", F.coalesce(F.col("use") == "target", F.lit(False)))).toPandas()  # at most BUCKETS rows
     raw, target = np.zeros(BUCKETS), np.zeros(BUCKETS)
     raw[counts["bucket"]], target[counts["bucket"]] = counts["raw"], counts["target"]
-    ratio = log_ratios(raw, target, sure)
+    ratio = log_ratios(raw, target, smooth)
     weighed = stored(_weighed(rows, ratio).select("doc_id", F.col("_log_weight").alias("log_weight"), _key("doc_id", "_log_weight", seed).alias("key")))
 
     def rule(least: float) -> tuple[Sample, DataFrame]:
         return Sample(ratio, least, seed), weighed
 
     if size is None:
-        seen = weighed.join(marked, "doc_id").where("use != 'target'").select("log_weight", "use").limit(4 * fit_rows).toPandas()
+        # one row a labelled id, at most 2 * fit_rows; of rows that repeat an id the largest weight
+        seen = weighed.join(marked, "doc_id").where("use != 'target'").groupBy("doc_id", "use").agg(F.max("log_weight").alias("log_weight")).toPandas()
         flags = (seen["use"] == "good").to_numpy()
         if flags.all() or not flags.any():
             return rule(-np.inf)
@@ -203,7 +203,8 @@ def resample(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 
     key is the log weight plus Gumbel noise from a hash of the id; the `size` largest keys
     are kept, and ties with the last of them. Options are those of `fit`. A null or empty text
-    weighs 0 in log terms; null ids are kept as rows of their own; labels that are null, of no
+    weighs 0 in log terms; rows with a null id stay rows of their own, but share one draw of the
+    noise, as rows that repeat an id do; labels that are null, of no
     document, or repeated do no harm; an empty table gives an empty result. Other columns are
     ignored, whatever their names.
     """
