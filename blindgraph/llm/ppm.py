@@ -21,6 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 ORDER = 3
+CELLS = 64_000_000  # of the cost table, four bytes each: what is broadcast at most
 PAD = b" " * ORDER
 PIECE = 1 << 20
 _LETTER = re.compile(r"[^\W\d_]")
@@ -65,9 +66,12 @@ def _merge(code: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return to, np.bincount(inverse, weights=n, minlength=len(to))
 
 
-def train(counts: dict[str, tuple[np.ndarray, np.ndarray]], rare: int = 2) -> Model:
+def train(counts: dict[str, tuple[np.ndarray, np.ndarray]], rare: int = 2, cells: int = CELLS) -> Model:
     """Build from each language's (gram, n). Contexts of the longest order that all
-    languages together saw fewer than `rare` times are left to shorter ones."""
+    languages together saw fewer than `rare` times are left to shorter ones. With so many
+    languages or bytes that contexts times bytes times languages exceed `cells`, more is asked
+    of contexts of every order until the table fits: the broadcast has a bound, whatever the
+    number of languages."""
     langs = sorted(counts)
     every = np.unique(np.concatenate([g for g, _ in counts.values()]))
     seen = np.unique(np.concatenate([(every >> s) & 255 for s in (0, 8, 16, 24)]))
@@ -84,10 +88,13 @@ def train(counts: dict[str, tuple[np.ndarray, np.ndarray]], rare: int = 2) -> Mo
         return out
 
     own = {k: (code(g), n.astype(float)) for k, (g, n) in counts.items()}
-    contexts = []  # by order, the codes of contexts that any language knows
-    for d in range(ORDER + 1):
-        ctx, n = _merge(np.concatenate([c % a ** (d + 1) // a for c, _ in own.values()]), np.concatenate([n for _, n in own.values()]))
-        contexts.append(ctx[n >= (rare if d == ORDER else 1)])
+    seen_by = [_merge(np.concatenate([c % a ** (d + 1) // a for c, _ in own.values()]), np.concatenate([n for _, n in own.values()])) for d in range(ORDER + 1)]
+    least = [1] * ORDER + [rare]
+    while sum(int((n >= k).sum()) for (_, n), k in zip(seen_by[1:], least[1:], strict=True)) * a * len(langs) > cells:
+        least = [1] + [2 * max(least)] * ORDER
+    # by order, the codes of the contexts that are kept; a context of more bytes is seen no more
+    # often than its own end, so that no context loses its shorter one
+    contexts = [ctx[n >= k] for (ctx, n), k in zip(seen_by, least, strict=True)]
     parents = [None] + [np.searchsorted(contexts[d - 1], contexts[d] % a ** (d - 1)) for d in range(1, ORDER + 1)]
     starts = np.concatenate([[0], np.cumsum([len(c) for c in contexts])])
     cost = np.empty((starts[-1], a, len(langs)), np.float32)
