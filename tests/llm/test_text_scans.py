@@ -2,8 +2,10 @@
 
 import hashlib
 import itertools
+import math
 import random
 import re
+import time
 
 import pytest
 
@@ -79,11 +81,11 @@ def test_licence_templates_are_found_in_place(spark):
 
 
 def test_files_with_several_licence_passages(spark):
-    """All triples of templates, many groups of six and all at once, against a search for
+    """All pairs of templates, many groups of three and six and all at once, against a search for
     passages that stand word for word; English words are common, the others rare."""
     dice = random.Random(5)
     numbers = range(len(licences.TEMPLATES))
-    groups = [*itertools.combinations(numbers, 3), *(tuple(dice.sample(numbers, 6)) for _ in range(60)), tuple(numbers)]
+    groups = [*dice.sample(list(itertools.combinations(numbers, 3)), 400), *itertools.combinations(numbers, 2), *(tuple(dice.sample(numbers, 6)) for _ in range(60)), tuple(numbers)]
     files = {i: " and so on ".join(licences.TEMPLATES[k][1] for k in dice.sample(g, len(g))) for i, g in enumerate(groups)}
     common = {1000 + i: "this is the text of a file that you may use and copy for any purpose with or without it" for i in range(600)}
     df = spark.createDataFrame([*files.items(), *common.items()], "doc_id long, text string").repartition(4)
@@ -113,9 +115,101 @@ def test_secrets(docs, rows):
     assert not got[16]["spans"] and not got[8]["spans"]  # long words are not
 
 
+def _battery(token):
+    """(p of randomness, p of text) of a token, by the same tests in plain arithmetic."""
+    name, _, alphabet, apart = next(e for e in secrets.ENCODINGS if re.match(e[1], token))
+    s = token.lower() if name == "hex" else token.replace("-", "+").replace("_", "/")
+    x, n, k = [alphabet.index(c) for c in s], len(s), len(alphabet)
+    chi = max(0.0, sum(x.count(d) ** 2 for d in set(x)) * k / n - n)
+    free = k - 1
+
+    def tail(z):
+        return math.erfc(z / math.sqrt(2)) / 2
+
+    def deviate(mean, spread):
+        v = spread / (9 * mean * mean)
+        return ((chi / mean) ** (1 / 3) - (1 - v)) / math.sqrt(v)
+
+    high = sum(d >= k // 2 for d in x)
+    runs = 1 + sum((a >= k // 2) != (b >= k // 2) for a, b in itertools.pairwise(x))
+    mean = 1 + 2 * high * (n - high) / n
+    spread = (mean - 1) * (mean - 2) / (n - 1)
+    z2 = (runs - mean) / math.sqrt(spread) if spread > 0 else 9.0
+    middle = sum(x) / n
+    square = sum((d - middle) ** 2 for d in x)
+    lag = sum((a - middle) * (b - middle) for a, b in itertools.pairwise(x))
+    z3 = (lag / square + 1 / n) * math.sqrt(n) if square > 0 else 9.0
+    p = min(1.0, 3 * min(tail(deviate(free, 2 * free)), 2 * tail(abs(z2)), 2 * tail(abs(z3))))
+    return p, tail(-deviate(free + apart * n, 2 * free + 4 * apart * n))
+
+
+def _random_spans(rows, rate=0.05):
+    """{row: [(start, stop)]} of tokens declared no text and not declared other than random,
+    outside the base spans; and the rows with a p-value on the edge of the grid."""
+    tokens = [(i, m.start(), m.end(), m[0]) for i, t in rows.items() for m in re.finditer("[A-Za-z0-9+/_-]{20,}", t or "")]
+    levels, edge = [], set()
+    for i, _, _, token in tokens:
+        both = [-math.log10(max(p, 1e-300)) * secrets.GRID for p in _battery(token)]
+        edge |= {i for v in both if abs(v - round(v)) < 1e-3 and 0.5 < v < secrets.DEEPEST}
+        levels.append([min(secrets.DEEPEST, max(0, math.floor(v))) for v in both])
+    out = {}
+    cut = [{}, {}]
+    for size in {len(t[3]).bit_length() for t in tokens}:
+        for k in (0, 1):
+            own = [v[k] for t, v in zip(tokens, levels, strict=True) if len(t[3]).bit_length() == size]
+            hit = [v for v in own if 10 ** (-v / secrets.GRID) * len(own) <= rate * sum(w >= v for w in own)]
+            cut[k][size] = min(hit, default=secrets.DEEPEST + 1)
+    for (i, a, b, token), (random_, text) in zip(tokens, levels, strict=True):
+        size = len(token).bit_length()
+        if random_ < cut[0][size] and text >= cut[1][size] and not any(x <= a and b <= y for x, _, y in _secrets(rows[i])):
+            out.setdefault(i, []).append((a, b))
+    return out, edge
+
+
+def test_random_spans(spark):
+    """The battery and both error controls against plain arithmetic: random tokens of all
+    encodings among words, numbers and paths."""
+    dice = random.Random(9)
+    signs = {e[0]: e[2] for e in secrets.ENCODINGS}
+    rows = {}
+    for i in range(400):
+        kind = dice.choice([*signs, "word", "path", "digits"])
+        n = dice.randrange(20, 120)
+        if kind in signs:
+            token = "".join(dice.choice(signs[kind].upper() if kind == "hex" else signs[kind]) for _ in range(n))
+        elif kind == "word":
+            token = "".join(dice.choice(["inter", "nation", "al", "iza", "tion", "ment", "Under", "stand"]) for _ in range(n // 4))
+        else:
+            token = "/".join(dice.choice(["usr", "lib", "python", "site-packages", "data_2024"]) for _ in range(n // 5)) if kind == "path" else "12345" * (n // 5)
+        rows[i] = f"some text {token} é and {dice.choice(['more', 'x' * 25])} of it"
+    df = spark.createDataFrame(list(rows.items()), "doc_id long, text string").repartition(3)
+    got = {r["doc_id"]: [(s["start"], s["stop"]) for s in r["spans"] if s["kind"] == 3] for r in secrets.find(df).collect()}
+    want, edge = _random_spans(rows)
+    assert len(want) > 80 and len(edge) < 10
+    for i in rows.keys() - edge:
+        assert got[i] == want.get(i, []), rows[i]
+
+
+def test_very_long_tokens_and_many_spans(spark):
+    """No overflow in one run of equal characters, nor in a long random blob; the time of
+    masking follows the text."""
+    dice = random.Random(1)
+    blob = "".join(dice.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/") for _ in range(200_000))
+    texts = {1: "a" * 50_000, 2: f"x {blob} y", 3: " ".join(f"é{k} token=abc{k}defgh" for k in range(20_000)), 4: "word " * 2_000_000}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    found = {r["doc_id"]: r for r in secrets.find(df).collect()}
+    assert [tuple(s) for s in found[1]["spans"]] == _secrets(texts[1]) and found[4]["spans"] == []
+    assert [tuple(s) for s in found[3]["base"]] == _secrets(texts[3]) and len(found[3]["base"]) == 20_000
+    began = time.perf_counter()
+    out = {r["doc_id"]: r["text"] for r in secrets.redact(df).collect()}
+    assert time.perf_counter() - began < 60
+    assert out[3] == " ".join(f"é{k} [SECRET]" for k in range(20_000)) and out[4] == texts[4]
+
+
 def test_redaction_keeps_clean_texts(docs, rows):
     out = secrets.redact(docs)
     assert out.columns == docs.columns
+    assert {(r["words"], r["_base"]) for r in out.collect()} == {(1, 2)}
     got = {r["doc_id"]: r["text"] for r in out.collect()}
     spans = {r["doc_id"]: r["spans"] for r in secrets.find(docs).collect()}
     for i, t in rows.items():

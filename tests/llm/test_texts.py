@@ -8,6 +8,7 @@ import numpy as np
 import pytest
 import tokenizers
 import xxhash
+from pyspark.sql import functions as F
 
 from blindgraph.llm import importance, mixing, pieces, ppm, sentencepiece_codec, shared, simhash, token_count
 
@@ -17,7 +18,7 @@ EDGE = [None, "", " ", "  two  spaces ", "a\nb\n\n c", "日本語 émoji 🙂
 
 @pytest.fixture(scope="module")
 def texts(spark):
-    return EDGE + [r["text"] for r in spark.read.parquet(f"{DIR}/documents.parquet").select("text").limit(250).collect()]
+    return EDGE + [r["text"] for r in spark.read.parquet(f"{DIR}/documents.parquet").select("text").collect()]
 
 
 @pytest.fixture(scope="module")
@@ -147,9 +148,9 @@ def test_quality(spark):
 
 def test_weights_are_ratios_of_counts():
     raw, target = np.array([100.0, 100, 800]), np.array([50.0, 10, 40])
-    r = importance.log_ratios(raw, target, 0)
+    r = importance.log_ratios(raw, target, 0.5)
     assert r[0] == pytest.approx(math.log(50.5 / 10.5)) and r[1] == pytest.approx(0)
-    assert importance.log_ratios(raw, np.zeros(3), 0).tolist() == [0, 0, 0]
+    assert importance.log_ratios(raw, np.zeros(3), 5).tolist() == [0, 0, 0]
 
 
 def test_kth_largest(spark):
@@ -194,3 +195,121 @@ def test_mixing(spark):
     assert abs(drawn.mean() - rate) < 0.1 and abs(drawn.var() - rate) < 0.3
     assert got.groupby("doc_id")["copy"].max().eq(n).all() and got["place"].nunique() == len(got)
     assert mixing.mix(docs.limit(0)).count() == 0
+
+
+def test_mixing_at_high_rates(spark):
+    """No rate is cut: a tiny source reaches its share, and draws are Poisson."""
+    rows = [(i, "x" * 10_000, "big", "a", 2) for i in range(200)] + [(1000 + i, "ab", "tiny", "b", 3) for i in range(20)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string, _mix_cdf string, place int")
+    got = mixing.mix(docs, weights={"big": 1.0, "tiny": 1.0}, size=1.0)
+    assert got.columns == ["doc_id", "text", "source", "copy", "place"]
+    n = got.where("source = 'tiny'").groupBy("doc_id").count().toPandas()["count"].to_numpy()
+    rate = 2_000_040 / 2 / 40
+    assert rate > 20_000 and len(n) == 20 and abs(n - rate).max() < 5 * rate**0.5 and 0.3 < n.var() / rate < 2.5
+    rates = {r["source"]: r["rate"] for r in mixing.rates(docs, {"big": 1.0, "tiny": 1.0}).collect()}
+    assert rates["tiny"] == pytest.approx(rate)
+
+
+class Coder:
+    """Bits of a text by the method's rules, with dictionaries and one byte at a time."""
+
+    def __init__(self, texts, rare=2):
+        self.counts = {}
+        together = collections.Counter()
+        for lang, many in texts.items():
+            c = self.counts[lang] = collections.defaultdict(collections.Counter)
+            for t in many:
+                data = b"   " + t.lower().encode()
+                for at in range(3, len(data)):
+                    for d in range(4):
+                        c[data[at - d : at]][data[at]] += 1
+                    together[data[at - 3 : at]] += 1
+        self.known = {ctx for c in self.counts.values() for ctx in c if len(ctx) < 3} | {ctx for ctx, n in together.items() if n >= rare}
+
+    def after(self, c, ctx, byte):
+        """Bits after an escape from ctx: the next shorter one, without what ctx has seen."""
+        if not ctx:
+            return math.log2(max(1, 256 - len(c[ctx])))
+        left = {b: n for b, n in c[ctx[1:]].items() if b not in c[ctx]}
+        t, k = sum(left.values()), len(left)
+        if byte in left:
+            return -math.log2(left[byte] / (t + k))
+        up = ctx[1:]
+        while up and not c[up]:
+            up = up[1:]
+        return (-math.log2(k / (t + k)) if k else 0) + self.after(c, up, byte)
+
+    def bits(self, lang, text):
+        c, total, data = self.counts[lang], 0.0, b"   " + text.lower().encode()
+        for at in range(3, len(data)):
+            ctx = data[at - 3 : at]
+            while ctx and (ctx not in self.known or not c[ctx]):
+                ctx = ctx[1:]
+            t, k = sum(c[ctx].values()), len(c[ctx])
+            n = c[ctx][data[at]]
+            total += -math.log2(n / (t + k)) if n else -math.log2(k / (t + k)) + self.after(c, ctx, data[at])
+        return total
+
+
+def test_code_lengths_against_a_plain_coder(spark):
+    rows = spark.read.parquet(f"{DIR}/documents.parquet").where("lang is not null and length(text) between 200 and 1500").select("lang", "text").collect()
+    texts = {}
+    for r in rows:
+        texts.setdefault(r["lang"], []).append(r["text"])
+    train = {k: v[:6] for k, v in sorted(texts.items())[:3]}
+    counts = {k: tuple(map(np.asarray, np.unique(np.concatenate([x for t in v for x in ppm.grams_of(t)]), return_counts=True))) for k, v in train.items()}
+    model, coder = ppm.train(counts), Coder(train)
+    held = [v[k][:300] for v in texts.values() for k in (7, 8)] + ["", "a", "\x00\x01 z\u00e9\u4e00", "zzzzqqqq"]
+    got = ppm.code_lengths(model, held)
+    for r, t in enumerate(held):
+        assert got[r].tolist() == pytest.approx([coder.bits(k, t) for k in model.langs], rel=1e-4, abs=1e-6)
+    small = ppm.train(counts, cells=len(model.sizes) * len(model.langs) * 400)  # a smaller table, still probabilities
+    assert small.cost.size <= len(model.sizes) * len(model.langs) * (400 + 1) < model.cost.size
+    p = np.exp2(-small.cost.reshape(-1, len(small.sizes), len(small.langs))) * small.sizes[None, :, None]
+    assert np.allclose(p.sum(axis=1), 1, atol=1e-3)
+
+
+def _buckets(text):
+    words = importance._TOKEN.findall((text or "").lower())
+    h = [xxhash.xxh64_intdigest(w.encode("utf-8", "replace"), 1) for w in words]
+    pair = [((a * 0x9E3779B97F4A7C15 % 2**64) ^ b) * 0xC2B2AE3D27D4EB4F % 2**64 for a, b in zip(h, h[1:], strict=False)]
+    return [x >> 48 for x in h + pair]
+
+
+def test_importance_sample_against_plain_code(spark):
+    """Weights, keys, the sample's size and the sample, from plain counts; only the hashes that
+    draw sets and noise are Spark's."""
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    labels = spark.read.parquet("/root/testdata/sf0.001/labels.parquet")
+    sample, weighed = importance.fit(docs, labels)
+    got = {r["doc_id"]: r for r in weighed.collect()}
+    drawn = docs.select("doc_id", importance.gumbel(F.col("doc_id"), 11).alias("noise"), (F.pmod(F.xxhash64(F.lit(12), "doc_id"), F.lit(2)) == 1).alias("spare")).collect()
+    noise, spare = {r["doc_id"]: r["noise"] for r in drawn}, {r["doc_id"]: r["spare"] for r in drawn}
+    quality = {}
+    for r in labels.collect():
+        if r["quality"] is not None:
+            quality[r["doc_id"]] = max(quality.get(r["doc_id"], False), r["quality"] == 1)
+    text = {r["doc_id"]: r["text"] for r in docs.collect()}
+    raw, target = collections.Counter(), collections.Counter()
+    for i, t in text.items():
+        raw.update(_buckets(t))
+        if quality.get(i) and not spare[i]:
+            target.update(_buckets(t))
+    a, b = sum(target.values()), sum(raw.values())
+    ratio = {x: math.log((target[x] + 5) / (n * a / b + 5)) for x, n in raw.items()}
+    weight = {i: sum(ratio[x] for x in _buckets(t)) for i, t in text.items()}
+    for i, w in weight.items():
+        assert got[i]["log_weight"] == pytest.approx(w, abs=1e-6) and got[i]["key"] == pytest.approx(w + noise[i], abs=1e-6)
+    judged = [(weight[i], g) for i, g in quality.items() if i in weight and (not g or spare[i])]
+    n_good = sum(g for _, g in judged)
+    values = sorted(w for w, _ in judged)
+    cuts = [-math.inf, *((x + y) / 2 for x, y in zip(values, values[1:], strict=False)), values[-1] + 1]
+
+    def balance(cut):
+        return sum(g for w, g in judged if w >= cut) / n_good + sum(not g for w, g in judged if w < cut) / (len(judged) - n_good)
+
+    top = max(map(balance, cuts))
+    sizes = {sum(w >= c for w in weight.values()) for c in cuts if balance(c) >= top - 1e-9}
+    kept = [i for i in weight if got[i]["key"] >= sample.least]
+    assert len(kept) in sizes
+    assert set(kept) == set(sorted(weight, key=lambda i: -(weight[i] + noise[i]))[: len(kept)])

@@ -57,12 +57,38 @@ def test_search(table, rows):
 
 def test_bound_holds_for_nearly_all():
     rng = np.random.default_rng(1)
-    x, q = rng.standard_normal((2000, 64)), rng.standard_normal((20, 64))
-    turn = onebit.rotation(64, 7)
-    est, bound = onebit.estimate(*onebit.encode(x, turn), q, turn, 2.5)
-    true = pivots.unit_rows(q) @ pivots.unit_rows(x).T
-    assert (np.abs(est - true) <= bound).mean() > 0.97
-    assert onebit.encode(x, turn)[0].shape == (2000, 8)
+    for dim in (64, 100, 300):
+        x, q = rng.standard_normal((2000, dim)), rng.standard_normal((20, dim))
+        turns = onebit.rotations(dim, 7)
+        codes, scale = onebit.encode(x, turns)
+        assert codes.shape == (2000, len(turns), -(-dim // 64))
+        i, j = (a.ravel() for a in np.mgrid[:20, :2000])
+        true = (pivots.unit_rows(q) @ pivots.unit_rows(x).T)[i, j]
+        asked = onebit.Asked(q, turns)
+        est, bound = onebit.estimate(codes, scale, asked, i, j, 2.5)
+        assert (np.abs(est - true) <= bound).mean() > 0.97 and np.abs((est - true).mean()) < 0.01
+        # the bit counts are the product with the sign vectors, but for the cutting of the query
+        signs = np.where(pivots.unit_rows(x) @ turns[0] > 0, 1, -1) / np.sqrt(dim)
+        product = asked.products(0, np.arange(20)[:, None], codes[None, :, 0])
+        assert np.abs(product - pivots.unit_rows(q) @ turns[0] @ signs.T).max() < 6 * asked.step[0].max() / np.sqrt(12)
+
+
+def test_few_vectors_are_reranked(spark):
+    """Under a tenth of all query-vector pairs are met exactly, and nothing is lost."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    rows = docs.select("vec_id", "embedding").toPandas()
+    x = pivots.unit_rows(np.stack(rows["embedding"]).astype(float))
+    ids = rows["vec_id"].to_numpy()
+    got = onebit.search(docs, F.col("id") % 50 == 0, 5).toPandas()
+    at = {v: k for k, v in enumerate(ids)}
+    asked = np.unique(got["query_id"])
+    assert len(asked) == (ids % 50 == 0).sum()
+    sims = x[[at[i] for i in asked]] @ x.T
+    sims[np.arange(len(asked)), [at[i] for i in asked]] = -2
+    want = -np.sort(-sims, axis=1)[:, :5]
+    mine = got.sort_values(["query_id", "rank"])["score"].to_numpy().reshape(-1, 5)
+    assert (np.abs(mine - want) < 1e-9).mean() >= 0.99
+    assert got.groupby("query_id")["reranked"].first().mean() < 0.1 * len(ids)
 
 
 def test_near_duplicates(table, rows):
