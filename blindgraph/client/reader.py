@@ -2,11 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from ..plans import exact
-from .cipher import ClientKey, residue_column
+from .cipher import ClientKey, residue, residue_column
 from .query import QueryGraph
 
 
@@ -17,8 +17,12 @@ def read(messages: DataFrame, key: ClientKey) -> DataFrame:
     return left.select("msg_id", "scheme", "factors", "packed", hit.alias("hit"))
 
 
-def verdict(messages: DataFrame, key: ClientKey) -> bool:
-    """True if any message hits; no message is no match, under either scheme."""
+def verdict(messages: DataFrame | list[Row], key: ClientKey) -> bool:
+    """True if any message hits; no message is no match, under either scheme. Messages that
+    have been received already are read here, without a job."""
+    if isinstance(messages, list):
+        left = ((r["scheme"], residue(key, bytes(r["value"]), r["factors"])) for r in messages)
+        return any((x == 0) == (scheme == "A") for scheme, x in left)
     return bool(read(messages, key).agg(F.coalesce(F.bool_or("hit"), F.lit(False))).first()[0])
 
 

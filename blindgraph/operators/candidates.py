@@ -15,14 +15,16 @@ SATURATED = 10**37
 
 @dataclass(frozen=True)
 class Balls:
-    """vertices(s, v, label, hop) and edges(s, a, b, a_label, b_label), both directions."""
+    """vertices(s, v, label, hop) and edges(s, a, b, a_label, b_label), both directions. `keys`
+    are the columns that name a ball."""
 
     vertices: DataFrame
     edges: DataFrame
+    keys: tuple[str, ...] = ("s",)
 
     def materialized(self) -> Balls:
         """The same balls with their lineage cut: later stages use them many times."""
-        return Balls(cut_lineage(self.vertices), cut_lineage(self.edges))
+        return Balls(cut_lineage(self.vertices), cut_lineage(self.edges), self.keys)
 
 
 def anchors(graph: LabeledGraph, eq: EncryptedQuery) -> DataFrame:

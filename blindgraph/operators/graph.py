@@ -62,11 +62,13 @@ class LabeledGraph:
 
 
 def cut_lineage(df: DataFrame) -> DataFrame:
-    """checkpoint() where the session has a folder for it, which executors share."""
-    if df.sparkSession.conf.get("spark.checkpoint.dir", None):
-        return df.checkpoint()
-    if not df.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        df.sparkSession.sparkContext.setCheckpointDir("/tmp/checkpoints/blindgraph-core")
+    """checkpoint() into the folder the session names, which executors share. Only a session
+    on one machine may use its own temporary folder; a cluster without the setting uses the
+    warehouse."""
+    spark = df.sparkSession
+    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
+        alone = spark.sparkContext.master.startswith("local[") or spark.sparkContext.master == "local"
+        spark.sparkContext.setCheckpointDir("/tmp/checkpoints/blindgraph-core" if alone else spark.conf.get("spark.sql.warehouse.dir"))
     return df.checkpoint()
 
 

@@ -116,6 +116,13 @@ def cache(coded: DataFrame, perms: DataFrame, mode: str = "iso", delta: int = 5,
     return once.select("code").join(inside.select(F.col("small").alias("code")).distinct(), "code", "left_anti")
 
 
+def cache_by_dfs(coded: DataFrame, labels: tuple[int, ...]) -> DataFrame:
+    """(code, dfs_code): the iso cache with the least depth-first code as its key, one code a
+    key. Slower than permutations for few vertices, as it runs in Python over distinct codes."""
+    keyed = coded.select("code").distinct().withColumn("dfs_code", dfs_code_column(labels)("code"))
+    return keyed.groupBy("dfs_code").agg(F.min("code").alias("code")).select("code", "dfs_code")
+
+
 def stored_codes(codes: DataFrame, hashed: bool = True) -> DataFrame:
     """(key): what a cache keeps; the hash is SHA-256, so that no two shapes meet by chance."""
     return codes.select(F.sha2(F.col("code").cast("string"), 256).alias("key") if hashed else F.col("code").cast("string").alias("key")).distinct()

@@ -11,7 +11,8 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
 
 from .package import EncryptedQuery
 
@@ -44,36 +45,44 @@ def one(mask: int, parts: list[list[int]], p: int, product: bool) -> int:
     return r % p
 
 
-def verify(mapped: DataFrame, eq: EncryptedQuery) -> DataFrame:
-    """(msg_id, scheme, value, factors, packed): messages of at most eq.pack mappings each,
-    packed within partitions. factors counts the ciphertexts multiplied, so that a short last
-    message reads rightly."""
-    product, m = eq.scheme == "B", eq.m
+def number(mapped: DataFrame, *keys: str) -> DataFrame:
+    """mapped with `place`, a running number (within the keys) that does not depend on
+    partitions: numbers run within a code; codes, which are few, are counted and set off."""
+    within = Window.partitionBy(*keys, "code").orderBy("perm_id")
+    upto = (Window.partitionBy(*keys) if keys else Window).orderBy("code").rowsBetween(Window.unboundedPreceding, -1)
+    own = mapped.withColumn("at", F.row_number().over(within) - 1)
+    before = mapped.groupBy(*keys, "code").agg(F.count("*").alias("n")).select(*keys, "code", F.coalesce(F.sum("n").over(upto), F.lit(0)).alias("before"))
+    return own.join(before, [*keys, "code"]).withColumn("place", F.col("before") + F.col("at")).drop("at", "before")
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
 
-        part, sent = TaskContext.get().partitionId(), 0
-        parts = tables(eq.cells, eq.filler, eq.p, product)
-        r, n, rows = (0 if product else 1), 0, []
+def packed(masks: list[int], parts: list[list[int]], p: int, product: bool) -> int:
+    """The combined ciphertext of one message's mappings."""
+    r = 0 if product else 1
+    for mask in masks:
+        x = one(mask, parts, p, product)
+        r = (r + x if product else r * x) % p
+    return r
 
-        def message() -> tuple:
-            return (f"{eq.qid}-{part}-{sent}", eq.scheme, r.to_bytes(eq.width, "big"), m * (m - 1) // 2 if product else n, n)
 
+def verify(mapped: DataFrame, eq: EncryptedQuery) -> DataFrame:
+    """(msg_id, scheme, value, factors, packed): messages of eq.pack consecutive mappings each,
+    the last one shorter. Mappings are numbered over all partitions, so that the messages sent
+    are as many as the mappings need. factors counts the ciphertexts multiplied, so that a
+    short last message reads rightly."""
+    product = eq.scheme == "B"
+    dealt = number(mapped).withColumn("msg", F.floor(F.col("place") / eq.pack)).groupBy("msg").agg(F.collect_list("mapped_mask").alias("masks"))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts = tables(eq.cells, eq.filler, eq.p, product)
         for b in batches:
-            for mask in b.column(0).to_pylist():
-                x = one(mask, parts, eq.p, product)
-                r, n = (r + x if product else r * x) % eq.p, n + 1
-                if n == eq.pack:
-                    rows.append(message())
-                    r, n, sent = (0 if product else 1), 0, sent + 1
+            rows = []
+            for msg, masks in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                value = packed(masks, parts, eq.p, product).to_bytes(eq.width, "big")
+                rows.append((f"{eq.qid}-{msg}", eq.scheme, value, len(eq.cells) if product else len(masks), len(masks)))
             if rows:
                 yield _batch(rows)
-                rows = []
-        if n:
-            yield _batch([message()])
 
-    return mapped.select("mapped_mask").mapInArrow(run, MESSAGE)
+    return dealt.select("msg", "masks").mapInArrow(run, MESSAGE)
 
 
 def verify_zero(mapped: DataFrame, eq: EncryptedQuery) -> DataFrame:

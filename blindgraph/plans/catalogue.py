@@ -22,8 +22,9 @@ Query = Callable[[SparkSession, str], DataFrame]
 _graphs: dict[tuple, LabeledGraph] = {}
 
 #: Patterns with the root (label, height) that the rule gives on the view.
-ROOTS = {"star4": (4, 2), "paw_same": (3, 2), "path4": (3, 2), "path3": (1, 2), "triangle": (4, 2)}
+ROOTS = {"star4": (4, 2), "paw_same": (3, 2), "path4": (3, 2), "path3": (1, 2), "triangle": (4, 2), "path5": (4, 2)}
 SMALL_MODULUS = 1009
+REPEATED = (0, 1, 1, 2)
 
 
 def graph(spark: SparkSession, sf_dir: str, view: str = "copart") -> LabeledGraph:
@@ -305,9 +306,9 @@ def nec_pct(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.withColumn("pct", F.round(100.0 * (1 - F.col("kept") / F.col("mappings")), 6))
 
 
-def count_p(spark: SparkSession, sf_dir: str) -> DataFrame:
+def count_p(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (2, 3, 4, 5)) -> DataFrame:
     out = None
-    for m in range(2, 6):
+    for m in sizes:
         one = privacy.count_P(spark, tuple(range(m)), 0, 2).select(F.lit(m).alias("m"), "n")
         every = privacy.structures(spark, tuple(range(m))).agg(F.count("*").alias("connected"))
         one = one.join(every).select("m", "connected", "n")
@@ -315,9 +316,9 @@ def count_p(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
-def _count_p_sql() -> str:
+def _count_p_sql(sizes: tuple[int, ...] = (2, 3, 4, 5)) -> str:
     parts = []
-    for m in range(2, 6):
+    for m in sizes:
         pairs = slots.pairs(m)
         rows = ", ".join(f"({b}, {i}, {j}), ({b}, {j}, {i})" for b, (i, j) in enumerate(pairs))
         parts.append(f"""select {m} as m, count(*) as connected, count(*) filter (where least_h = 2 and h0 = 2) as n from (
@@ -331,6 +332,63 @@ walk{m} as (select mask, r, r as v, 0 as n from range(0, {1 << len(pairs)}) a(ma
     return "with recursive " + ",\n".join(w for w, _ in parts) + "\n" + " union all ".join(s for _, s in parts)
 
 
+def count_p_repeated(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Structures on repeated labels, each counted and counted up to isomorphism."""
+    rows = [privacy.count_P(spark, REPEATED, 1, 2, iso).select(F.lit(iso).alias("iso"), "n") for iso in (False, True)]
+    return rows[0].unionByName(rows[1])
+
+
+def _count_p_repeated_sql() -> str:
+    m = len(REPEATED)
+    fits = [mask for mask in range(1 << len(slots.pairs(m))) if slots.connected(m, mask)]
+    pairs = ", ".join(f"({b}, {i}, {j}), ({b}, {j}, {i})" for b, (i, j) in enumerate(slots.pairs(m)))
+    least = ", ".join(permuted_sql(m, perm, "mask") for perm in slots.permutations(REPEATED))
+    roots = ", ".join(str(i) for i, x in enumerate(REPEATED) if x == 1)
+    return f"""with recursive pair(b, i, j) as (values {pairs}), conn(mask) as (values {", ".join(f"({x})" for x in fits)}),
+walk as (select mask, r, r as v, 0 as n from conn, range(0, {m}) b(r) union select w.mask, w.r, p.j, w.n + 1 from walk w join pair p on p.i = w.v and ((w.mask >> p.b) & 1) = 1 where w.n < {m - 1}),
+high as (select mask, r, max(n) as h from (select mask, r, v, min(n) as n from walk group by all) group by mask, r),
+fit as (select mask from high group by mask having min(h) filter (where h >= 2) = 2 and bool_or(r in ({roots}) and h = 2))
+select false as iso, count(*) as n from fit union all select true, count(distinct least({least})) from fit"""
+
+
+def cross_perms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every shape with every label-preserving permutation."""
+    coded, perms = _coded(spark, sf_dir, "paw_same")
+    return shapes.cache(coded, perms, "iso").crossJoin(F.broadcast(perms.select("perm_id")))
+
+
+def first_hit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(qid, answer) where the server stops at the first batch of anchors with a hit."""
+    g, key, rows = graph(spark, sf_dir), keygen(2048, 32, 32), []
+    hist = histogram(g)
+    for name in ("paw_same", "paw"):
+        q = workloads.pattern(name)
+        eq = client.package(q, key, client.choose_root(q, hist), scheme="B", qid=name)
+        r = engine.run(g, eq, read=lambda m: reader.verdict(m, key), match_shipped=lambda v, e, q=q: reader.match_shipped(v, e, q), stop="first_hit", batches=3)
+        rows.append((name, bool(r.hit), r.hit or r.batches == 3))
+    return spark.createDataFrame(rows, "qid string, answer boolean, all_batches_unless_hit boolean")
+
+
+def indistinguishable(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(what, same): two queries of the same labels and root but other edges, run with fresh
+    ciphertexts. All that the server computes is the same, message by message of the same
+    length; only the ciphertexts differ, as they do for one query sent twice."""
+    g, key = graph(spark, sf_dir), keygen(1024, 32, 32)
+    root = client.Root(*ROOTS["paw_same"], 0)
+    a = workloads.pattern("paw_same")
+    b = client.QueryGraph.of(a.labels, [(0, 1), (1, 2), (1, 3)])
+    runs = [engine.stages(g, client.package(q, key, root, "B", qid="q")) for q in (a, b, a)]
+    seen = [{
+        "balls": {tuple(r) for r in run.pruned.vertices.select("s", "v").collect()},
+        "sets": {tuple(m["v"] for m in r["members"]) for r in run.sets.collect()},
+        "shapes": {r["code"] for r in run.shapes.collect()},
+        "messages": {(r["msg_id"], len(r["value"]), r["factors"], r["packed"]) for r in run.messages.collect()},
+        "ciphertexts": {bytes(r["value"]) for r in run.messages.collect()},
+    } for run in runs]
+    rows = [(f"{what}, {kind}", seen[0][what] == other[what]) for kind, other in (("other edges", seen[1]), ("sent twice", seen[2])) for what in seen[0]]
+    return spark.createDataFrame(rows, "what string, same boolean")
+
+
 def count_s(spark: SparkSession, sf_dir: str) -> DataFrame:
     coded, perms = _coded(spark, sf_dir, "star4")
     eq = opaque("star4")
@@ -444,11 +502,24 @@ def both() -> dict[str, tuple[Query, str | None]]:
     out["nec_pct"] = nec_pct, f"{_mapped_with('star4', True)}, c as (select (select count(*) from (select distinct code from coded)) * {slots.permutation_count(opaque('star4').labels)} as mappings, (select count(*) from mapped) as kept) select mappings, kept, round(100.0::double * (1 - kept / mappings), 6) as pct from c"
     out["count_P"] = count_p, _count_p_sql()
     out["count_S"] = count_s, _count_s_sql()
+    out["count_P_m6"] = (lambda spark, d: count_p(spark, d, (6,))), _count_p_sql((6,))
+    out["count_P_repeated"] = count_p_repeated, _count_p_repeated_sql()
+    out["op_join_cross_perms"] = cross_perms, f"{_mapped_with('paw_same', False)} select code, perm_id from mapped"
+    iso = f"with {ball_sql('paw_same')}, {sets_sql('paw_same')}, {codes_sql('paw_same')}"
+    out["cache_sub"] = (lambda spark, d: shapes.cache(*_coded(spark, d, "paw_same"), "sub", 3, 4, "maximal")), f"{iso} select distinct code from coded"  # idle: four vertices, delta 3
+    out["cache_dfs_key"] = (lambda spark, d: shapes.cache_by_dfs(_coded(spark, d, "paw_same")[0], opaque("paw_same").labels).select("code")), f"{iso} select distinct code from coded"
+    out["cache_hashes"] = (lambda spark, d: shapes.stored_codes(shapes.cache(*_coded(spark, d, "paw_same"), "iso"))), f"{iso} select distinct sha256(code::varchar) as key from coded"
+    out["verdict_first_hit"] = first_hit, f"select *, true as all_batches_unless_hit from ({verdict_sql(('paw_same', 'paw'), ('B', 'B')).replace(' as scheme', ' as _scheme')}) x".replace("select *, true", "select qid, answer, true")
+    rows = ", ".join(f"('{what}, {kind}', {str(what != 'ciphertexts').lower()})" for kind in ("other edges", "sent twice") for what in ("balls", "sets", "shapes", "messages", "ciphertexts"))
+    out["indistinguishable"] = indistinguishable, f"select * from (values {rows}) t(what, same)"
+    out["naive_rows"] = (lambda spark, d: exact.enumerate_all(graph(spark, d), (6, 4), 10**8)), f"with {graph_sql()} select x.id as u0, y.id as u1 from d x, d y where x.degree = 6 and y.degree = 4"
     bound_rows = [("A", 10), ("B", 100)]
     out["error_bounds"] = (lambda spark, d: spark.createDataFrame([(s, m, *bounds.error_bound(s, (1 << 32) - 5, m)) for s, m in bound_rows], "scheme string, pack int, false_pos double, false_neg double").select("scheme", "pack", F.round(F.col("false_pos") * 1e12).cast("long").alias("false_pos_e12"), F.round(F.col("false_neg") * 1e12).cast("long").alias("false_neg_e12"))), "select 'A' as scheme, 10 as pack, round(10 / 4294967291.0 * 1e12)::bigint as false_pos_e12, 0::bigint as false_neg_e12 union all select 'B', 100, 0, round(1 / 4294967291.0 * 1e12)::bigint"
     out["metric_cube"] = metric_report, None
-    for kind in ("bfs", "dfs"):
-        out[f"grown_{kind}"] = grown_members(kind), None
+    for kind, sign in (("bfs", ""), ("dfs", "-")):
+        steps = ["g1 as (select id as q, [id] as mem from (select id from d order by md5('42|' || id), id limit 20))"]
+        steps += [f"g{k} as (select q, list_append(mem, dst) as mem from (select x.q, x.mem, e.dst, row_number() over (partition by x.q order by {sign}x.pos, md5('42|' || x.q || '|' || e.dst)) as k from (select q, mem, unnest(mem) as src, unnest(range(len(mem))) as pos from g{k - 1}) x join e on e.src = x.src where not list_contains(x.mem, e.dst)) where k = 1)" for k in range(2, 6)]
+        out[f"grown_{kind}"] = grown_members(kind), f"with {graph_sql()}, {', '.join(steps)} select q as qid, array_to_string(mem, ',') as members from g5"
     return out
 
 

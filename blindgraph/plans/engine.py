@@ -6,7 +6,7 @@ import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from ..operators import candidates, dominance, mappings, matchings, shapes, verify
@@ -27,6 +27,9 @@ class Switches:
     limit: int = 100_000
 
 
+FEW = 4_000  # messages that the client takes at once, about a megabyte; more stay a table
+
+
 @dataclass
 class Run:
     """Results of the stages for one set of anchors, and what each took in ms. Balls, pruned
@@ -42,6 +45,13 @@ class Run:
     messages: DataFrame
     ms: dict[str, float]
 
+    def sizes(self) -> dict[str, int]:
+        balls, inside = self.balls.vertices.agg(F.count_distinct("s"), F.count("*")).first()
+        return {
+            "balls": balls, "ball_vertices": inside, "pruned_vertices": self.pruned.vertices.count(), "shipped": self.shipped.vertices.select("s").distinct().count(),
+            "sets": self.sets.count(), "shapes": self.shapes.count(),
+        }
+
 
 @dataclass
 class Report:
@@ -84,26 +94,30 @@ def run(
     graph: LabeledGraph,
     eq: EncryptedQuery,
     sw: Switches = Switches(),
-    read: Callable[[DataFrame], bool] | None = None,
+    read: Callable[[DataFrame | list[Row]], bool] | None = None,
     match_shipped: Callable[[DataFrame, DataFrame], bool] | None = None,
     stop: str | int = "never",
     batches: int = 1,
+    counted: bool = False,
 ) -> Report:
     """Run in batches of anchors. `read` and `match_shipped` stand for the client, who sees a
     batch's messages and shipped balls and answers whether one hits. stop="first_hit" ends
-    after the batch with the first hit, a number after so many batches beyond it."""
+    after the batch with the first hit, a number after so many batches beyond it. `counted`
+    adds the sizes of all stages, counted outside the times."""
     out, left = Report(), None
     for seeds in anchor_batches(graph, eq, batches):
         r = stages(graph, eq, sw, seeds)
         t1 = time.perf_counter()
-        messages = cut_lineage(r.messages)
+        sent = r.messages.take(FEW + 1)
+        messages = sent if len(sent) <= FEW else cut_lineage(r.messages)
         t2 = time.perf_counter()
         hit = bool(read(messages)) if read else None
         t3 = time.perf_counter()
         if match_shipped and not hit and r.shipped.vertices.limit(1).count():
             hit = match_shipped(r.shipped.vertices, r.shipped.edges)
-        sums = messages.agg(F.count("*"), F.coalesce(F.sum("packed"), F.lit(0))).first()
-        for name, n in (("messages", sums[0]), ("mappings", sums[1]), ("bytes", sums[0] * eq.width)):
+        sums = (len(sent), sum(m["packed"] for m in sent)) if messages is sent else messages.agg(F.count("*"), F.sum("packed")).first()
+        sizes = {"messages": sums[0], "mappings": sums[1], "bytes": sums[0] * eq.width} | (r.sizes() if counted else {})
+        for name, n in sizes.items():
             out.counts[name] = out.counts.get(name, 0) + n
         for name, ms in (("balls_ms", r.ms["balls_ms"]), ("match_ms", r.ms["match_ms"] + 1000 * (t2 - t1)), ("decrypt_ms", 1000 * (t3 - t2))):
             out.ms[name] = out.ms.get(name, 0.0) + ms

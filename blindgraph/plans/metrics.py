@@ -22,21 +22,16 @@ COLUMNS = (
 )
 
 
-def measure(graph: LabeledGraph, histogram: dict[int, int], q: client.QueryGraph, key: ClientKey, sw: engine.Switches = engine.Switches(), **package) -> dict:
-    """All measures of one query: sizes at every stage, messages, times in ms."""
+def measure(graph: LabeledGraph, histogram: dict[int, int], q: client.QueryGraph, key: ClientKey, sw: engine.Switches = engine.Switches(), stop: str | int = "never", batches: int = 1, **package) -> dict:
+    """All measures of one query from one run: sizes at every stage, messages, times in ms."""
     t = time.perf_counter()
     root = client.choose_root(q, histogram)
     eq = client.package(q, key, root, **package)
     ready = time.perf_counter() - t
-    lazy = engine.stages(graph, eq, sw)
-    before = lazy.balls.vertices.agg(F.count("*"), F.count_distinct("s")).first()
-    after = lazy.pruned.vertices.count()
-    shipped = lazy.shipped.vertices.select("s").distinct().count()
-    sets, codes = lazy.sets.count(), lazy.shapes.count()
-    report = engine.run(graph, eq, sw, lambda m: reader.verdict(m, key), lambda v, e: reader.match_shipped(v, e, q))
+    report = engine.run(graph, eq, sw, lambda m: reader.verdict(m, key), lambda v, e: reader.match_shipped(v, e, q), stop, batches, counted=True)
     return {
-        "scheme": eq.scheme, "answer": bool(report.hit), "root_height": root.height, "balls": before[1], "ball_vertices": before[0], "pruned_vertices": after, "shipped": shipped,
-        "sets": sets, "shapes": codes, "cache_bytes": 32 * codes, "mappings_all": codes * permutation_count(eq.labels), **report.counts,
+        "scheme": eq.scheme, "answer": bool(report.hit), "root_height": root.height, "cache_bytes": 32 * report.counts["shapes"],
+        "mappings_all": report.counts["shapes"] * permutation_count(eq.labels), **report.counts,
         "transfer_ms": 1000 * report.counts["bytes"] * SECONDS_A_BYTE, "preprocess_ms": 1000 * ready, **report.ms,
     }
 

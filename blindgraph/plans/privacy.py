@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bounds, slots
+from ..operators.graph import cut_lineage
 from ..operators.shapes import permutation_table
 
 __all__ = ["count_P", "count_S", "error_bound", "structures"]
@@ -38,6 +39,8 @@ def structures(spark: SparkSession, labels: tuple[int, ...]) -> DataFrame:
 
         df = df.withColumns({f"h{i}": F.when(F.col(f"r{i}") != full, F.lit(step)).otherwise(F.col(f"h{i}")) for i in range(m)})
         df = df.withColumns({f"r{i}": wider(i) for i in range(m)})
+        if m > 4:  # else the steps' expressions would be put into each other, doubling every time
+            df = cut_lineage(df)
     return df.where(F.col("r0") == full).select("mask", *[f"h{i}" for i in range(m)])
 
 

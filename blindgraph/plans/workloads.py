@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from typing import TYPE_CHECKING
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..client.query import QueryGraph
@@ -14,35 +14,66 @@ if TYPE_CHECKING:
     from collections.abc import Iterable
 
 
-def grow_members(graph: LabeledGraph, kind: str, n: int, count: int, seed: int = 42) -> DataFrame:
-    """(qid, members): vertex lists grown from `count` start vertices. bfs takes the next
-    vertex beside the earliest member with a new neighbour, dfs beside the latest."""
+def _draw(*parts: Column | str | int) -> Column:
+    """A repeatable order: the MD5 of the parts, which any SQL engine can make as well."""
+    return F.md5(F.concat_ws("|", *[F.lit(str(p)) if isinstance(p, int) else F.col(p).cast("string") for p in parts]).cast("binary"))
+
+
+def grow_levels(graph: LabeledGraph, kind: str, top: int, count: int, seed: int = 42) -> list[DataFrame]:
+    """Tables (qid, members) of 1, 2, ... `top` vertices grown from `count` start vertices, each
+    the beginning of the next. bfs takes the next vertex beside the earliest member with a new
+    neighbour, dfs beside the latest. A start vertex in too small a component drops out."""
     if kind not in ("bfs", "dfs"):
         raise ValueError(f"kind {kind!r}")
-    start = graph.vertices.orderBy(F.xxhash64(F.lit(seed), "id"), "id").limit(count)
-    level = start.select(F.col("id").alias("qid"), F.array("id").alias("members"))
+    start = graph.vertices.orderBy(_draw(seed, "id"), "id").limit(count)
+    levels = [start.select(F.col("id").alias("qid"), F.array("id").alias("members"))]
     edges = graph.edges.select("src", "dst")
     side = F.col("pos") if kind == "bfs" else -F.col("pos")
-    for _ in range(n - 1):
-        step = level.select("qid", "members", F.posexplode("members").alias("pos", "src")).join(edges, "src").where(~F.array_contains("members", F.col("dst")))
-        pick = step.groupBy("qid", "members").agg(F.min_by("dst", F.struct(side, F.xxhash64(F.lit(seed), "qid", "dst"))).alias("next"))
-        level = pick.select("qid", F.array_append("members", F.col("next")).alias("members"))
-    return level
+    for _ in range(top - 1):
+        step = levels[-1].select("qid", "members", F.posexplode("members").alias("pos", "src")).join(edges, "src").where(~F.array_contains("members", F.col("dst")))
+        pick = step.groupBy("qid", "members").agg(F.min_by("dst", F.struct(side, _draw(seed, "qid", "dst"), "dst")).alias("next"))
+        # a few rows a start vertex, used for the next level and for their own size
+        levels.append(cut_lineage(pick.select("qid", F.array_append("members", F.col("next")).alias("members"))))
+    return levels
 
 
-def grow(graph: LabeledGraph, kind: str, n: int, count: int, seed: int = 42) -> dict[str, QueryGraph]:
-    """Queries of n vertices with the graph's labels and all induced edges; at most `count`,
-    fewer where a start vertex lies in too small a component."""
-    grown = cut_lineage(grow_members(graph, kind, n, count, seed))
-    labels = graph.vertices.select("id", "label")
-    placed = grown.select("qid", F.posexplode("members").alias("i", "id"))
-    named = {(r["qid"], r["i"]): r["label"] for r in placed.join(labels, "id").collect()}
+def grow_members(graph: LabeledGraph, kind: str, n: int, count: int, seed: int = 42) -> DataFrame:
+    """(qid, members) of n vertices."""
+    return grow_levels(graph, kind, n, count, seed)[-1]
+
+
+def grow_sizes(graph: LabeledGraph, kind: str, sizes: Iterable[int], count: int, seed: int = 42) -> dict[str, QueryGraph]:
+    """Queries kind-n-start of all sizes, with the graph's labels and all induced edges, in the
+    order of growth. They are the client's and few, so they are collected."""
+    sizes = sorted(sizes)
+    level, grown = grow_levels(graph, kind, sizes[-1], count, seed), None
+    for n in sizes:
+        one = level[n - 1].select(F.lit(n).alias("n"), "qid", "members")
+        grown = one if grown is None else grown.unionByName(one)
+    grown = cut_lineage(grown)
+    placed = grown.select("n", "qid", F.posexplode("members").alias("i", "id"))
+    named = {(r["n"], r["qid"], r["i"]): r["label"] for r in placed.join(graph.vertices.select("id", "label"), "id").collect()}
     met = placed.withColumnRenamed("id", "src").join(graph.edges.select("src", "dst"), "src")
-    ends = placed.select("qid", F.col("i").alias("j"), F.col("id").alias("dst"))
-    edges: dict[int, list] = {}
-    for r in met.join(ends, ["qid", "dst"]).where("i < j").select("qid", "i", "j").collect():
-        edges.setdefault(r["qid"], []).append((r["i"], r["j"]))
-    return {f"{kind}{n}-{k}": QueryGraph.of([named[k, i] for i in range(n)], e) for k, e in sorted(edges.items())}
+    ends = placed.select("n", "qid", F.col("i").alias("j"), F.col("id").alias("dst"))
+    edges: dict[tuple[int, int], list] = {}
+    for r in met.join(ends, ["n", "qid", "dst"]).where("i < j").select("n", "qid", "i", "j").collect():
+        edges.setdefault((r["n"], r["qid"]), []).append((r["i"], r["j"]))
+    return {f"{kind}{n}-{k}": QueryGraph.of([named[n, k, i] for i in range(n)], e) for (n, k), e in sorted(edges.items())}
+
+
+def grow(graph: LabeledGraph, kind: str, n: int, count: int, seed: int = 42) -> dict[str, QueryGraph]:
+    """Queries of n vertices; at most `count`."""
+    return grow_sizes(graph, kind, [n], count, seed)
+
+
+def one_edge_more(q: QueryGraph) -> QueryGraph | None:
+    """The query with the first slot pair that is not an edge made one; none if it is complete."""
+    s = q.in_slots()
+    for i in range(s.m):
+        for j in range(i + 1, s.m):
+            if (i, j) not in s.edges:
+                return QueryGraph.of(s.labels, [*s.edges, (i, j)])
+    return None
 
 
 def false_twin(q: QueryGraph, matches: callable) -> QueryGraph | None:

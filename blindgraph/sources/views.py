@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 KINDS = {"order": 0, "part": 1, "supplier": 2, "customer": 3, "nation": 4, "region": 5, "page": 6, "turn": 7}
 LINE_LENGTH = 20
 LINE_DOCS = (2, 50)
-MAX_TURNS = 8
+TURN_BITS = 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -42,7 +42,7 @@ def copart(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def codoc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Documents that share a line; a line of more than 50 documents links none, so pairs
-    stay within 50 * 49 / 2 a line."""
+    stay within 50 * 49 / 2 a line. `doclines` holds all lines."""
     line = F.explode(F.array_distinct(F.transform(F.split("text", "\n"), lambda x: F.trim(x))))
     lines = table(spark, sf_dir, "documents").select("doc_id", line.alias("line")).where(F.length("line") >= LINE_LENGTH).select("doc_id", F.sha2("line", 256).alias("line"))
     held = lines.groupBy("line").agg(F.count("*").alias("n")).where(F.col("n").between(*LINE_DOCS)).select("line")
@@ -122,14 +122,25 @@ def geo(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def turns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A turn and the next of its conversation; at most eight turns a conversation, ids
-    conversation * 8 + turn."""
-    rows = table(spark, sf_dir, "conversations").where(F.col("turn") < MAX_TURNS).select((F.col("conv_id") * MAX_TURNS + F.col("turn")).alias("a"), "conv_id", "turn").distinct()
+    """A turn and the next of its conversation, however many it has; ids are
+    conversation * 2**20 + turn."""
+    rows = table(spark, sf_dir, "conversations").select((F.col("conv_id") * (1 << TURN_BITS) + F.col("turn")).alias("a"), "conv_id", "turn").distinct()
     after = F.lead("a").over(Window.partitionBy("conv_id").orderBy("turn"))
     return rows.select("a", after.alias("b")).where("b is not null").distinct()
 
 
-VIEWS = {"copart": copart, "codoc": codoc, "trade": trade, "users": users, "knn": knn, "pages": pages, "geo": geo, "turns": turns}
+def doclines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents and the lines they share with others, lines being vertices of their own: two
+    documents that share a line are two steps apart, however many share it, where `codoc`
+    would need all their pairs. Lines are numbers from their MD5."""
+    line = F.explode(F.array_distinct(F.transform(F.split("text", "\n"), lambda x: F.trim(x))))
+    lines = table(spark, sf_dir, "documents").select("doc_id", line.alias("line")).where(F.length("line") >= LINE_LENGTH)
+    lines = lines.select("doc_id", F.conv(F.substring(F.md5(F.col("line").cast("binary")), 1, 13), 16, 10).cast("long").alias("line"))
+    held = lines.groupBy("line").agg(F.count_distinct("doc_id").alias("n")).where("n > 1").select("line")
+    return lines.join(held, "line").select((F.col("doc_id") * 2).alias("a"), (F.col("line") * 2 + 1).alias("b")).distinct()
+
+
+VIEWS = {"copart": copart, "codoc": codoc, "trade": trade, "users": users, "knn": knn, "pages": pages, "geo": geo, "turns": turns, "doclines": doclines}
 
 _FROM_MD5 = "('0x' || substr(md5(href), 1, 13))::bigint"
 #: The same definitions for DuckDB: pairs (a, b).
@@ -141,5 +152,6 @@ VIEW_SQL = {
     "knn": "select distinct least(a, b) as a, greatest(a, b) as b from (select x.vec_id as a, y.vec_id as b, row_number() over (partition by x.vec_id order by round(list_cosine_similarity(x.embedding::double[], y.embedding::double[]), 12) desc, y.vec_id) as n from embeddings x join embeddings y on x.vec_id <> y.vec_id) where n <= 3",
     "pages": f"select distinct page_id * 8 + 6 as a, {_FROM_MD5} * 8 + 7 as b from (select page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) as href from pages)",
     "geo": "select c_custkey::bigint * 8 + 3 as a, c_nationkey::bigint * 8 + 4 as b from customer union select s_suppkey::bigint * 8 + 2, s_nationkey::bigint * 8 + 4 from supplier union select n_nationkey::bigint * 8 + 4, n_regionkey::bigint * 8 + 5 from nation",
-    "turns": "select * from (select conv_id * 8 + turn as a, lead(conv_id * 8 + turn) over (partition by conv_id order by turn) as b from conversations where turn < 8) where b is not null",
+    "turns": "select * from (select conv_id * 1048576 + turn as a, lead(conv_id * 1048576 + turn) over (partition by conv_id order by turn) as b from (select distinct conv_id, turn from conversations)) where b is not null",
+    "doclines": "with l as (select distinct doc_id, ('0x' || substr(md5(line), 1, 13))::bigint as line from (select doc_id, trim(unnest(string_split(text, chr(10))), ' ') as line from documents) where length(line) >= 20) select distinct doc_id * 2 as a, line * 2 + 1 as b from l where line in (select line from l group by line having count(*) > 1)",
 }
