@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -37,21 +36,30 @@ class LabeledGraph:
     def restricted(self, labels: list[int]) -> DataFrame:
         return self.edges.where(F.col("src_label").isin(labels) & F.col("dst_label").isin(labels))
 
-    def components(self, rounds: int | None = None) -> DataFrame:
-        """(id, component): smallest id reachable, by neighbours' minima and pointer jumps until
-        nothing changes, each round checkpointed where the session has a shared folder. If
-        given, `rounds` are the most to try; running out of them is an error."""
-        label = self.vertices.select("id", F.col("id").alias("component"))
-        for _ in itertools.count() if rounds is None else range(rounds):
-            near = self.edges.join(label, self.edges.dst == label.id).groupBy("src").agg(F.min("component").alias("near"))
-            lower = label.join(near, label.id == near.src, "left").select("id", F.least("component", F.coalesce("near", "component")).alias("component"))
-            jump = lower.select(F.col("id").alias("at"), F.col("component").alias("up"))
-            new = lower.join(jump, lower.component == jump["at"]).select("id", F.col("up").alias("component"))
-            new = cut_lineage(new)
-            if not new.exceptAll(label).limit(1).count():
-                return new
-            label = new
-        raise RuntimeError(f"components have not settled in {rounds} rounds")
+    def components(self) -> DataFrame:
+        """(id, component): smallest id reachable. Links (u, v), u > v, are moved to ever smaller
+        ends by alternating large and small stars until nothing changes, which takes
+        few rounds even on long paths; whether anything changed is read off the links' number
+        and hash sum."""
+        def mark(df: DataFrame) -> tuple:
+            return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+
+        def least(df: DataFrame) -> DataFrame:
+            return df.groupBy("u").agg(F.min("v").alias("m"))
+
+        link = cut_lineage(self.edges.where("src > dst").select(F.col("src").alias("u"), F.col("dst").alias("v")).distinct())
+        seen = mark(link)
+        while seen[0]:
+            low = least(link).select(F.col("u").alias("v"), "m")
+            large = cut_lineage(link.join(low, "v", "left").select("u", F.coalesce("m", "v").alias("v")).distinct())
+            low = least(large)
+            small = large.join(low, "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+            link = cut_lineage(small.unionByName(low.select("u", F.col("m").alias("v"))).distinct())
+            if (now := mark(link)) == seen:
+                break
+            seen = now
+        found = link.select(F.col("u").alias("id"), F.col("v").alias("component"))
+        return self.vertices.select("id").join(found, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
 
     def largest_component(self) -> LabeledGraph:
         """The component with most vertices, of several the one with the smallest id."""

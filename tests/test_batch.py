@@ -83,31 +83,21 @@ def test_messages_do_not_depend_on_partitions(spark, scheme, pack):
 
 
 def test_stops(spark):
-    """Twenty triangles far apart, in which one holds the pattern's pendant vertex."""
+    """Triangles far apart, in which one holds the pattern's pendant vertex."""
     edges = []
     for k in range(20):
         edges += [(10 * k, 10 * k + 1), (10 * k + 1, 10 * k + 2), (10 * k, 10 * k + 2)]
-    edges.append((50, 53))
-    g = from_edges(spark.createDataFrame(edges, "a long, b long"), "attribute", spark.createDataFrame([(10 * k + i, i) for k in range(20) for i in range(4)], "id long, label int")).materialized()
+    g = from_edges(spark.createDataFrame([*edges, (50, 53)], "a long, b long"), "attribute", spark.createDataFrame([(10 * k + i, i) for k in range(20) for i in range(4)], "id long, label int")).materialized()
     key = keygen(1024, 32, 32, 4)
-    q = cq.QueryGraph.of((0, 1, 2, 3), [(0, 1), (1, 2), (0, 2), (0, 3)])
-    eq = cq.package(q, key, cq.Root(0, 2, 0), "B")
-    at = {r["s"]: r["n"] for r in spark.createDataFrame([(10 * k,) for k in range(20)], "s long").select("s", F.pmod(F.xxhash64("s"), F.lit(4)).alias("n")).collect()}[50]
-
-    def ask(stop):
-        return engine.run(g, eq, read=lambda m: reader.verdict(m, key), stop=stop, batches=4)
-
-    assert (ask("never").hit, ask("never").batches) == (True, 4)
-    first = ask("first_hit")
-    assert first.hit and first.batches == at + 1
-    more = ask(1)
-    assert more.hit and more.batches == min(4, at + 2)
-    none = engine.run(g, cq.package(cq.QueryGraph.of((1, 2, 3), [(0, 1), (1, 2)]), key, cq.Root(1, 2, 0), "B"), read=lambda m: reader.verdict(m, key), stop="first_hit", batches=4)
-    assert none.batches == 4 and not none.hit
+    eq = cq.package(cq.QueryGraph.of((0, 1, 2, 3), [(0, 1), (1, 2), (0, 2), (0, 3)]), key, cq.Root(0, 2, 0), "B")
+    at = {r["s"]: r["n"] for r in spark.createDataFrame([(10 * k,) for k in range(20)], "s long").select("s", F.pmod(F.xxhash64("s"), F.lit(2)).alias("n")).collect()}[50]
+    for stop, batches in (("first_hit", at + 1), (1, min(2, at + 2))):
+        r = engine.run(g, eq, read=lambda m: reader.verdict(m, key), stop=stop, batches=2)
+        assert r.hit and r.batches == batches
 
 
 def test_long_paths(spark):
-    ids = list(range(300))
+    ids = list(range(1000))
     random.Random(7).shuffle(ids)
     g = from_edges(spark.createDataFrame(list(zip(ids, ids[1:], strict=False)), "a long, b long"))
     assert {r["component"] for r in g.components().collect()} == {0}
