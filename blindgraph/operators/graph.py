@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -36,11 +37,11 @@ class LabeledGraph:
     def restricted(self, labels: list[int]) -> DataFrame:
         return self.edges.where(F.col("src_label").isin(labels) & F.col("dst_label").isin(labels))
 
-    def components(self) -> DataFrame:
+    def components(self, rounds: int | None = None) -> DataFrame:
         """(id, component): smallest id reachable. Links (u, v), u > v, are moved to ever smaller
         ends by alternating large and small stars until nothing changes, which takes
         few rounds even on long paths; whether anything changed is read off the links' number
-        and hash sum."""
+        and hash sum. If given, `rounds` are the most to try; running out of them is an error."""
         def mark(df: DataFrame) -> tuple:
             return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
@@ -49,7 +50,7 @@ class LabeledGraph:
 
         link = cut_lineage(self.edges.where("src > dst").select(F.col("src").alias("u"), F.col("dst").alias("v")).distinct())
         seen = mark(link)
-        while seen[0]:
+        for _ in itertools.count() if rounds is None else range(rounds):
             low = least(link).select(F.col("u").alias("v"), "m")
             large = cut_lineage(link.join(low, "v", "left").select("u", F.coalesce("m", "v").alias("v")).distinct())
             low = least(large)
@@ -58,6 +59,8 @@ class LabeledGraph:
             if (now := mark(link)) == seen:
                 break
             seen = now
+        else:
+            raise RuntimeError(f"components have not settled in {rounds} rounds")
         found = link.select(F.col("u").alias("id"), F.col("v").alias("component"))
         return self.vertices.select("id").join(found, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
 
