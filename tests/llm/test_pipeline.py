@@ -24,7 +24,7 @@ def test_stages(spark, stages):
     assert all(s.columns == list(corpus_pipeline.COLUMNS) for s in stages[:-1])
     kept = {r["doc_id"] for r in importance.resample(raw, shared.table(spark, DIR, "labels")).where("kept").collect()}
     assert {r["doc_id"] for r in good.collect()} == kept
-    want = brute([(r["doc_id"], r["text"]) for r in good.collect()])
+    want = brute([(r["doc_id"], r["text"]) for r in good.collect()], radius=64)  # the similarity alone
     assert {r["doc_id"] for r in once.collect()} == {i for i, low in want.items() if i == low}
     before = {r["doc_id"]: r["text"] for r in once.collect()}
     after = {r["doc_id"]: r for r in clean.collect()}
