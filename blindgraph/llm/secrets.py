@@ -205,6 +205,12 @@ def _joined(spans: Column) -> Column:
     return F.concat_ws(",", F.transform(spans, lambda s: F.concat_ws(":", names[s["kind"]], s["start"].cast("string"), s["stop"].cast("string"))))
 
 
+def _number_of(kind: int) -> Column:
+    """Spans of the kind. The function takes one parameter only: filter would give a second
+    one, a default argument too, the place in the array."""
+    return F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long")
+
+
 def find(docs: DataFrame, rate: float = 0.05, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, n_assign, n_access, n_hex, n_random, base, spans), one row per row of docs;
     base and spans are arrays of (start, kind number, stop) in characters.
@@ -216,8 +222,8 @@ def find(docs: DataFrame, rate: float = 0.05, id_col: str = "doc_id", text_col:
     plain = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
     seen = stored(scanned(plain).select("doc_id", "_base", "_tokens"))
     spans = seen.withColumn("spans", _all_spans(calls(seen, rate)))
-    count = {k: F.size(F.filter("spans", lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{name}") for k, name in enumerate(KINDS)}
-    return spans.select("doc_id", *count.values(), F.col("_base").alias("base"), "spans")
+    count = [_number_of(k).alias(f"n_{name}") for k, name in enumerate(KINDS)]
+    return spans.select("doc_id", *count, F.col("_base").alias("base"), "spans")
 
 
 def digest(found: DataFrame) -> DataFrame:

@@ -101,6 +101,15 @@ def test_files_with_several_licence_passages(spark):
     assert not any(got[i]["labels"] for i in common)
 
 
+def test_secret_counts(docs, rows):
+    """The numbers of each kind are those of the spans, wherever the spans stand in the list."""
+    got = {r["doc_id"]: r for r in secrets.find(docs).collect()}
+    for i, t in rows.items():
+        kinds = [k for _, k, _ in _secrets(t)]
+        assert [got[i][f"n_{name}"] for name in secrets.KINDS[:3]] == [kinds.count(k) for k in range(3)], t
+        assert got[i]["n_random"] == sum(s["kind"] == 3 for s in got[i]["spans"])
+
+
 def test_secrets(docs, rows):
     found = secrets.find(docs)
     got = {r["doc_id"]: r for r in found.collect()}
