@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from array import array
 from collections.abc import Iterator, Sequence
 
@@ -76,6 +77,8 @@ class Codec:
         self.bytes_of = v.byte_ids
         self.unk, self.unk_id = v.unk_score, v.unk_id
         self.raw = [bytes([int(p[3:5], 16)]) if k == P.BYTE else b"" if k == P.CONTROL else " ⁇ ".encode() if k == P.UNKNOWN else p.replace(P.SPACE, " ").encode() for p, k in zip(v.pieces, v.kinds, strict=True)]
+        self.raw_array = pa.array(self.raw, pa.large_binary())
+        self.byte_ids = np.array(v.byte_ids, np.int64)
         self.known: dict[str, tuple[int, ...]] = {}
         self.base, self.check = (np.array(x, np.int32) for x in (self.trie.base, self.trie.check))
         self.scores = np.array(v.scores, np.float64)
@@ -136,24 +139,32 @@ class Codec:
             here = back[here]
             more = here > first[which]
             which, here = which[more], here[more]
-        out: list[list[int]] = [[] for _ in ws]
-        for w, p, lo, hi in zip(*(np.concatenate(x).tolist() for x in zip(*taken, strict=True)), strict=True) if taken else ():
-            if p >= 0:
-                out[w].append(p)
-            elif self.bytes_of:
-                out[w].extend(self.bytes_of[c] for c in reversed(octet[lo:hi].tolist()))
+        if not taken:
+            return [()] * len(ws)
+        # steps were taken from the ends: turned round and sorted by stretch they run forwards
+        owner, p, lo, hi = (np.concatenate(x[::-1]) for x in zip(*taken, strict=True))
+        order = np.argsort(owner, kind="stable")
+        owner, p, lo, hi = owner[order], p[order], lo[order], hi[order]
+        if (p < 0).any():
+            if self.bytes_of:  # a place for each byte
+                width = np.where(p < 0, hi - lo, 1)
+                within = np.arange(width.sum()) - np.repeat(np.cumsum(width) - width, width)
+                owner, p, lo = np.repeat(owner, width), np.repeat(p, width), np.repeat(lo, width)
+                p = np.where(p < 0, self.byte_ids[octet[lo + within]], p)
             else:
-                out[w].append(self.unk_id)
-        return [tuple(reversed(x)) for x in out]
+                p = np.where(p < 0, self.unk_id, p)
+        ids, ends = p.tolist(), np.searchsorted(owner, np.arange(len(ws) + 1)).tolist()
+        return [tuple(ids[a:b]) for a, b in itertools.pairwise(ends)]
 
     def learn(self, texts: Sequence[str | None]) -> list[list[str]]:
         """The stretches of each text; the short new ones are solved together."""
         split = [self.find(self.vocabulary.normalized(t or "")) for t in texts]
-        new = {w for ws in split for w in ws if len(w) <= P.CACHED_LENGTH and w not in self.known}
+        every = set().union(*split)
+        new = every.difference(self.known)
         if len(self.known) + len(new) > P.CACHE:
             self.known.clear()
-            new = {w for ws in split for w in ws if len(w) <= P.CACHED_LENGTH}
-        todo = list(new)
+            new = every
+        todo = [w for w in new if len(w) <= P.CACHED_LENGTH]
         for s in range(0, len(todo), 20_000):
             part = todo[s : s + 20_000]
             self.known.update(zip(part, self.words(part), strict=True))
@@ -193,15 +204,25 @@ class Codec:
     def encode_batch(self, texts: Sequence[str | None]) -> list[list[int] | None]:
         out: list[list[int] | None] = []
         for text, ws in zip(texts, self.learn(texts), strict=True):
-            ids: list[int] = []
-            for w in ws:
-                ids += self.known[w] if len(w) <= P.CACHED_LENGTH else self.word(w)
+            try:
+                ids = list(itertools.chain.from_iterable(map(self.known.__getitem__, ws)))
+            except KeyError:  # a long stretch, which is not remembered
+                ids = list(itertools.chain.from_iterable(self.known[w] if len(w) <= P.CACHED_LENGTH else self.word(w) for w in ws))
             out.append(None if text is None else ids)
         return out
 
     def encode(self, text: str) -> list[int]:
         return self.encode_batch([text])[0] or []
 
+    def decode_batch(self, flat: pa.Array, ends: Sequence[int]) -> Iterator[bytes]:
+        """The bytes that `decode` reads as a text, of many sequences laid end to end: all pieces
+        are taken at once. `ends` begins with 0."""
+        taken = self.raw_array.take(flat)
+        octets = taken.buffers()[2].to_pybytes() if taken.buffers()[2] else b""
+        at = np.frombuffer(taken.buffers()[1], np.int64)[list(ends)].tolist() if len(flat) else [0] * len(ends)
+        for a, b in itertools.pairwise(at):
+            yield octets[a + 1 if self.vocabulary.dummy_prefix and octets[a : a + 1] == b" " and a < b else a : b]
+
     def decode(self, ids: Sequence[int]) -> str:
         """Markers become spaces, byte pieces their bytes, and the first space goes."""
         text = b"".join(map(self.raw.__getitem__, ids)).decode("utf-8", "replace")
@@ -229,13 +250,15 @@ def encode_documents(docs: DataFrame, vocabulary: P.Vocabulary, id_col: str = "d
                 part = b.slice(s, 256)
                 texts = [x.as_py() for x in part.column(part.num_columns - 1)]
                 ids = codec.encode_batch(texts)
-                same = [t is None or codec.decode(x) == t for t, x in zip(texts, ids, strict=True)]
                 flat = array("i")
                 ends = [0]
                 for x in ids:
                     flat.extend(x or ())
                     ends.append(len(flat))
-                made = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(memoryview(flat), pa.int32()) if flat else pa.array([], pa.int32()), mask=pa.array([x is None for x in ids]))
+                values = pa.array(memoryview(flat), pa.int32()) if flat else pa.array([], pa.int32())
+                # bytes that differ may still read as the same text
+                same = [t is None or got == t.encode() or codec.decode(x) == t for t, x, got in zip(texts, ids, codec.decode_batch(values, ends), strict=True)]
+                made = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), values, mask=pa.array([x is None for x in ids]))
                 yield pa.RecordBatch.from_arrays(
                     [*part.columns[:-1], made, pa.array([len(x or ()) for x in ids], pa.int64()), pa.array(same)],
                     names=names,

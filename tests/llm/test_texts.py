@@ -1,10 +1,12 @@
 """SimHash, tokenizers, quality, language and mixing against plain code."""
 
 import collections
+import itertools
 import math
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import tokenizers
 import xxhash
@@ -120,6 +122,18 @@ def test_tokens_against_a_library(docs, texts, vocabulary):
             assert r["n_tokens"] == len(want[r["doc_id"]])
 
 
+def test_decoding_many_texts_at_once(vocabulary):
+    """The pieces of all texts are taken together and read as each text's own decoding does."""
+    codec = sentencepiece_codec.Codec(vocabulary)
+    texts = [None, "", " ", "  two  spaces ", "a\tb\n", "\u2581", "\U00010348 \u00e9\x01", "x" * 200, "plain words", None]
+    ids = [x or [] for x in codec.encode_batch(texts)]
+    ends = [0, *itertools.accumulate(map(len, ids))]
+    flat = pa.array([i for x in ids for i in x], pa.int32())
+    assert [x.decode("utf-8", "replace") for x in codec.decode_batch(flat, ends)] == [codec.decode(x) for x in ids]
+    assert [codec.words([w]) for w in ("\U00010348a", "a", "")] == [[codec.word(w)] for w in ("\U00010348a", "a", "")]
+    assert list(codec.decode_batch(flat[:0], [0, 0])) == [b""]
+
+
 def test_ties_take_the_longest_last_piece():
     """Scores that tie: the library's rule, on a vocabulary of few pieces."""
     vocab = pieces.Vocabulary(("<unk>", "a", "b", "aa", "ab", "aab", "ba", "▁", "▁a"), (0.0, -2.0, -2.0, -4.0, -4.0, -6.0, -4.0, -1.0, -3.0), (2, 1, 1, 1, 1, 1, 1, 1, 1))
