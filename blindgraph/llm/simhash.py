@@ -62,8 +62,8 @@ def shingle_hashes(text: bytes | None, words: int = 3) -> Iterator[np.ndarray]:
         yield np.array([digest(b" ".join(carry), 42)], np.uint64)
 
 
-def majority(parts: Iterable[np.ndarray]) -> int:
-    """Unsigned number whose bits are set where over half of the hashes have them set."""
+def votes(parts: Iterable[np.ndarray]) -> np.ndarray:
+    """For each of 64 bits, how many more hashes have it set than not."""
     ones, n = np.zeros((8, 8), np.int64), 0
     for hashes in parts:
         octets = hashes.view(np.uint8).reshape(-1, 8)
@@ -73,7 +73,12 @@ def majority(parts: Iterable[np.ndarray]) -> int:
             for k in range(8):
                 ones[k] += np.bincount(octets[:, k], minlength=256) @ _BITS
         n += len(hashes)
-    return int(np.packbits((2 * ones.reshape(64) > n).astype(np.uint8), bitorder="little").view(np.uint64)[0])
+    return 2 * ones.reshape(64) - n
+
+
+def majority(parts: Iterable[np.ndarray]) -> int:
+    """Unsigned number whose bits are set where over half of the hashes have them set."""
+    return int(np.packbits(votes(parts) > 0, bitorder="little").view(np.uint64)[0])
 
 
 def fingerprint(text: bytes | None, words: int = 3) -> int:

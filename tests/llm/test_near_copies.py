@@ -153,3 +153,23 @@ def test_nothing_grows_with_the_square_of_a_group(spark):
     assert got == brute(docs, radius=64)
     profile = near_copies.profiles(df, 5, bits=256).withColumnRenamed("doc_id", "node")
     assert near_copies.cell_links(profile, 72, 0.8).count() <= near_copies.CELLS * len(docs)
+
+
+def test_fingerprints_find_the_candidates(spark):
+    """Cells follow from the votes whose signs are the fingerprint, and sets of a similarity of
+    just 0.8 share one; strangers rarely do."""
+    dice = np.random.default_rng(5)
+    low, high = [], []
+    for n in (9, 45, 180) * 40:
+        h = dice.integers(0, 2**63, 2 * n, dtype=np.int64).view(np.uint64)
+        low.append(near_copies.wide_votes(h[:n], 256))
+        high.append(near_copies.wide_votes(np.concatenate([h[n // 9 : n], h[n : n + n // 9]]), 256))  # 8 of 10 ninths in common
+    x, y = near_copies.strongest(np.array(low)), near_copies.strongest(np.array(high))
+    near, far = (x == y).any(axis=1).mean(), (x == np.roll(y, 1, axis=0)).mean()
+    assert near > 0.98 and far < 0.001
+    assert (near_copies.strongest(3 * np.array(low)) == x).all()  # strength is relative
+    text = " ".join(f"w{i}" for i in range(30))
+    row = near_copies.profiles(spark.createDataFrame([(1, text)], "doc_id long, text string"), 5, bits=256).first()
+    cast = near_copies.wide_votes(near_copies._shingles(text.encode(), 5), 256)
+    assert row["cells"] == near_copies.strongest(cast[None])[0].tolist()
+    assert row["fp"] == near_copies.wide_fingerprints(cast[None]).view(np.int64)[0].tolist()
