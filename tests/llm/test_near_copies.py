@@ -5,6 +5,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from blindgraph.llm import near_copies
 from blindgraph.llm.shared import spread_labels
@@ -173,3 +174,25 @@ def test_fingerprints_find_the_candidates(spark):
     cast = near_copies.wide_votes(near_copies._shingles(text.encode(), 5), 256)
     assert row["cells"] == near_copies.strongest(cast[None])[0].tolist()
     assert row["fp"] == near_copies.wide_fingerprints(cast[None]).view(np.int64)[0].tolist()
+
+
+@pytest.mark.parametrize("tile", [near_copies.TILE, 7])
+def test_pairs_that_share_no_cell_are_found(spark, rows, tile, monkeypatch):
+    """With cells that tell all texts apart the prefixes alone find every similar pair."""
+    monkeypatch.setattr(near_copies, "TILE", tile)
+    profiles = near_copies.profiles
+    monkeypatch.setattr(near_copies, "profiles", lambda *a, **more: profiles(*a, **more).withColumn("cells", F.expr("cast(array() as array<short>)")))
+    df = spark.createDataFrame([(i, t, "x", 0, 0) for i, t in rows], SCHEMA).repartition(4)
+    got = {r["doc_id"]: r["component_id"] for r in near_copies.near_duplicates(df, radius=72, bits=256).collect()}
+    assert got == brute(rows, radius=64)
+
+
+def test_prefixes_of_similar_sets_meet():
+    dice = np.random.default_rng(9)
+    for counts in (np.zeros(8, np.int64), dice.integers(0, 99, 1 << 10)):
+        for n in range(1, 60):
+            every = dice.integers(0, 2**63, 2 * n, dtype=np.int64).astype(np.uint64)
+            for shared in range(1, n + 1):
+                a, b = every[:n], every[n - shared : 2 * n - shared]
+                if shared >= 0.8 * (2 * n - shared):
+                    assert np.intersect1d(near_copies.prefix(a, counts, 0.8), near_copies.prefix(b, counts, 0.8)).size
